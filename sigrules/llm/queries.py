@@ -11,6 +11,24 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def _vocabulary(name: str) -> str:
+    from sigrules import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
+
+
+def op2_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from sigrules.llm.packing import pack
+
+    return pack(_table(spark, sf_dir, "documents"), _vocabulary("byte_bpe_50k.json"))
+
+
+def op7_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from sigrules.llm.token_files import read_tokens, write_tokens
+
+    return read_tokens(spark, write_tokens(_table(spark, sf_dir, "documents"), _vocabulary("word_bpe_49k.json")))
+
+
 def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     from sigrules.llm.quality_rules import judge
 
