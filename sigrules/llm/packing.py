@@ -6,8 +6,9 @@
    large lengths are ranked, cut into groups of equal cardinality and rounded up to
    their group's longest; configurations of these few sizes are optimised as a linear
    program by column generation; the whole part of the optimum is kept, its slots are
-   filled with the actual lengths, and what is left over, then the small lengths, is
-   placed by best fit, longest first.
+   filled with the actual lengths, and where these leave little room the sequences
+   stand; what is left over and the small lengths are placed by best fit, longest
+   first. This is done for a few numbers of groups, and the shortest plan is taken.
 3. The plan says for each length which ranks among the pieces of that length go to
    which sequences and offset; pieces are ranked in salted buckets, so a frequent
    length is dealt over many tasks, and take their place by one join with the plan.
@@ -34,9 +35,10 @@ from sigrules.plans.storage import materialize
 
 CAPACITY = 2048
 END_ID = 0
-GROUPS = 24
-#: lengths above capacity / LARGE count as large
-LARGE = 8
+#: numbers of groups, each with k for which lengths above capacity / k count as large
+CHOICES = ((16, 4), (24, 4))
+#: a configuration is kept where its actual lengths leave at most capacity / SLACK free
+SLACK = 128
 BUCKET_ROWS = 2000
 
 Run = tuple[tuple[tuple[int, int], ...], int]  # ((length, copies), ...) of a sequence; how many sequences
@@ -131,14 +133,21 @@ def _grouped(counts: np.ndarray, low: int, groups: int) -> list[tuple[int, list[
     return out
 
 
-def plan(counts: np.ndarray, capacity: int = CAPACITY, groups: int = GROUPS) -> list[Run]:
-    """Runs of equal sequences that hold exactly counts[length] pieces of every length."""
+def plan(counts: np.ndarray, capacity: int = CAPACITY, choices: tuple[tuple[int, int], ...] = CHOICES) -> list[Run]:
+    """Runs of equal sequences that hold exactly counts[length] pieces of every length.
+
+    ``choices`` are numbers of groups and what a large length is; the plan with the fewest sequences wins.
+    """
+    return min((_plan(counts, capacity, groups, capacity // share) for groups, share in choices), key=lambda runs: sum(n for _, n in runs))
+
+
+def _plan(counts: np.ndarray, capacity: int, groups: int, low: int) -> list[Run]:
     counts = counts.copy()
+    slack = capacity // SLACK
     runs: list[Run] = []
     if counts[capacity]:
         runs.append((((capacity, 1),), int(counts[capacity])))
         counts[capacity] = 0
-    low = capacity // LARGE
     open_runs: list[list] = []  # [room, parts, sequences]
     grouped = _grouped(counts, low, groups)
     counts[low + 1 :] = 0
@@ -150,7 +159,12 @@ def plan(counts: np.ndarray, capacity: int = CAPACITY, groups: int = GROUPS) ->
         for pattern, times in optimise_configurations(sizes, [sum(c for _, c in by_size[s]) for s in sizes], capacity):
             slots = [s for s, k in zip(sizes, pattern, strict=True) for _ in range(int(k))]
             filled = [_take(by_size[s], times) for s in slots]
-            open_runs += _aligned(filled, capacity, times)
+            for room, parts, n in _aligned(filled, capacity, times):
+                if room <= slack:
+                    open_runs.append([room, parts, n])
+                else:  # rounding up has left too much room here: these lengths go to best fit
+                    for length, copies in parts:
+                        counts[length] += copies * n
     for stock in by_size.values():
         for length, count in stock:
             counts[length] += count
@@ -254,7 +268,7 @@ def ranked(pieces: DataFrame, bucket_rows: int = BUCKET_ROWS) -> DataFrame:
     return salted.withColumn("inside", inside).join(before, ["length", "bucket"]).withColumn("rank_", F.col("before") + F.col("inside")).drop("bucket", "before", "inside")
 
 
-def pack(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY, end_id: int = END_ID, groups: int = GROUPS, with_ids: bool = False) -> DataFrame:
+def pack(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY, end_id: int = END_ID, choices: tuple[tuple[int, int], ...] = CHOICES, with_ids: bool = False) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32, sequence_id, offset for every piece (and its ids)."""
     spark = docs.sparkSession
     pieces = materialize(token_pieces(docs, vocabulary, capacity, end_id, with_ids), "pack-pieces")
@@ -262,7 +276,7 @@ def pack(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY, end_id: int
     for length, n in pieces.groupBy("length").count().collect():  # one row per length: capacity at most
         counts[length] = n
     schema = "length_ long, rank_from long, rank_to long, first_sequence long, offset long"
-    places = spark.createDataFrame(placements(plan(counts, capacity, groups)), schema)
+    places = spark.createDataFrame(placements(plan(counts, capacity, choices)), schema)
     p = ranked(pieces)
     joined = p.join(F.broadcast(places), (p["length"] == places["length_"]) & p["rank_"].between(F.col("rank_from"), F.col("rank_to")))
     out = joined.withColumn("sequence_id", F.col("first_sequence") + F.col("rank_") - F.col("rank_from"))
