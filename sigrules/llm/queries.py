@@ -35,6 +35,13 @@ def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judge(_table(spark, sf_dir, "documents"))
 
 
+def op10_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from sigrules.llm import secret_scan as scan
+
+    docs = _table(spark, sf_dir, "documents").select("doc_id", "text")
+    return scan.digest(scan.findings(docs, scan.update_ledger(docs)))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     found = {name: fn for name, fn in globals().items() if name.startswith("op") and callable(fn)}
     return dict(sorted(found.items(), key=lambda kv: int(kv[0][2:].split("_")[0])))
