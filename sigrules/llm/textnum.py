@@ -70,12 +70,15 @@ def text_slices(col: pa.Array, limit: int = SLICE_BYTES):
         lo = hi
 
 
-def words(data: np.ndarray, off: np.ndarray):
-    """Word starts, ends (exclusive) and the index of each row's first word (n + 1 values)."""
+def words(data: np.ndarray, off: np.ndarray, blank: np.ndarray = BLANK):
+    """Word starts, ends (exclusive) and the index of each row's first word (n + 1 values).
+
+    ``blank`` tells for every byte value whether it separates words.
+    """
     n = len(data)
     if not n:
         return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(len(off), np.int64)
-    ink = ~BLANK[data]
+    ink = ~blank[data]
     start = ink.copy()
     start[1:] &= ~ink[:-1]
     cut = off[:-1][off[:-1] < n]
