@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from collections.abc import Callable
+
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from sigrules.plans.storage import materialize
@@ -27,3 +29,59 @@ def components(edges: DataFrame, label: str = "components") -> DataFrame:
         if after.filter("comp <> was").isEmpty():
             return after.select("node", "comp")
         labels = after.select("node", "comp")
+
+
+def linked_components(
+    postings: DataFrame,
+    fits: Callable[[str, str], Column],
+    verify: Callable[[DataFrame], DataFrame],
+    last: Callable[[DataFrame], DataFrame] | None = None,
+    star_rounds: int = 3,
+    label: str = "links",
+) -> DataFrame | None:
+    """Components of the ids that share a key and pass an exact check; None without any link.
+
+    ``postings``: key, id and attributes. ``fits(x, y)``: a bound on the attributes of two
+    aliased rows, true for every pair that can pass. ``verify``: (a, b) to those that pass.
+    ``last``: drops pairs of the last round, which come as (a, b, c = keys in common, x, y =
+    structs of a row of either side).
+
+    The first rounds compare every id of a key with that key's pivot alone and check one
+    pivot for each id; later rounds pass over keys whose ids already are one component, and
+    choose other pivots. The last round makes all pairs of different components that share
+    a key and haven't been checked, so no link between components is missed.
+    """
+    attrs = [c for c in postings.columns if c not in ("key", "id")]
+    links = labels = checked = None
+    for k in range(star_rounds + 1):
+        if labels is None:
+            now = postings.withColumn("comp", F.col("id"))
+        else:
+            now = postings.join(labels.withColumnRenamed("node", "id"), "id", "left").withColumn("comp", F.coalesce("comp", "id"))
+        pivot = F.min(F.struct(F.xxhash64("id", F.lit(k)).alias("o"), "id", *attrs, "comp"))
+        mixed = now.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), pivot.alias("p")).filter("lo <> hi")
+        x = now.alias("x")
+        if k < star_rounds:
+            y = mixed.select("key", "p.*").alias("y")
+            met = x.join(y, F.col("x.key") == F.col("y.key")).filter((F.col("x.comp") != F.col("y.comp")) & fits("x", "y"))
+            pairs = met.groupBy(F.col("x.id").alias("a"), F.col("y.id").alias("b")).agg(F.count(F.lit(1)).alias("c"))
+            best = pairs.groupBy("a").agg(F.max(F.struct("c", "b")).alias("m")).select("a", "m.b")
+        else:
+            y = now.join(mixed.select("key"), "key", "left_semi").alias("y")
+            met = x.join(y, F.col("x.key") == F.col("y.key")).filter((F.col("x.id") < F.col("y.id")) & (F.col("x.comp") != F.col("y.comp")) & fits("x", "y"))
+            row = lambda t: F.first(F.struct(*(F.col(f"{t}.{c}") for c in attrs))).alias(t)
+            best = met.groupBy(F.col("x.id").alias("a"), F.col("y.id").alias("b")).agg(F.count(F.lit(1)).alias("c"), row("x"), row("y"))
+            best = last(best) if last else best
+        best = best.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+        if checked is not None:
+            best = best.join(checked, ["a", "b"], "left_anti")
+        best = materialize(best, f"{label}-pairs-{k}")
+        if best.isEmpty():
+            continue
+        new = materialize(verify(best), f"{label}-{k}")
+        checked = best if checked is None else checked.union(best)
+        if new.isEmpty():
+            continue
+        links = new if links is None else links.union(new)
+        labels = components(links, f"{label}-comp-{k}")
+    return labels

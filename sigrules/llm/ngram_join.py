@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 
 from sigrules.llm import textnum as tn
 from sigrules.llm.batches import arrow_map, text_columns
-from sigrules.llm.components import components
+from sigrules.llm.components import linked_components
 from sigrules.plans.storage import materialize
 
 WIDTH = 4
@@ -170,50 +170,25 @@ def _need(n: Column, m: Column, percent: int) -> Column:
     return F.ceil(percent * (n + m) / (100.0 + percent) - 1e-9)
 
 
-def class_components(docs: DataFrame, sets: DataFrame, levels, width: int = WIDTH, percent: int = PERCENT, star_rounds: int = STAR_ROUNDS) -> DataFrame:
-    """cls, comp of every class that is linked with another."""
+def class_components(docs: DataFrame, sets: DataFrame, levels, width: int = WIDTH, percent: int = PERCENT, star_rounds: int = STAR_ROUNDS) -> DataFrame | None:
+    """node, comp of every class that is linked with another; None if there are none."""
     classes = sets.filter("n > 0").select("cls", "n", "lead").dropDuplicates(["cls"])
-    entries = classes.select("cls", "n", F.posexplode("lead").alias("at", "entry"))
-    shared = entries.groupBy("entry").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").select("entry")
-    product = materialize(entries.join(shared, "entry"), "ngram-product")
-    store = whole_sets(docs, sets, product.select("cls").distinct(), levels, width)
-
-    rest = lambda n: F.floor(percent * n / 100.0 + 0.999999) - 1  # noqa: E731  entries past the cut
-    fits = lambda x, y: (  # noqa: E731  by sizes, and by what can still follow this entry
-        _sizes_fit(F.col(f"{x}.n"), F.col(f"{y}.n"), percent)
-        & (1 + F.least(F.col(f"{x}.at"), F.col(f"{y}.at")) + F.least(F.col(f"{x}.n") - F.col(f"{x}.at") - 1, F.col(f"{y}.n") - F.col(f"{y}.at") - 1) >= _need(F.col(f"{x}.n"), F.col(f"{y}.n"), percent))
-    )
-    links, labels, checked = None, None, None
-    for k in range(star_rounds + 1):
-        if labels is None:
-            now = product.withColumn("comp", F.col("cls"))
-        else:
-            now = product.join(labels.withColumnRenamed("node", "cls"), "cls", "left").withColumn("comp", F.coalesce("comp", "cls"))
-        # columns that still hold two components, each with a pivot
-        pivot = F.min(F.struct(F.xxhash64("cls", F.lit(k)).alias("o"), "cls", "n", "at", "comp"))
-        open_ = now.groupBy("entry").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), pivot.alias("p")).filter("lo <> hi").select("entry", "p.cls", "p.n", "p.at", "p.comp")
-        x = now.alias("x")
-        y = (open_ if k < star_rounds else now.join(open_.select("entry"), "entry", "left_semi")).alias("y")
-        met = x.join(y, F.col("x.entry") == F.col("y.entry")).filter((F.col("x.comp") != F.col("y.comp")) & fits("x", "y"))
-        if k < star_rounds:
-            met = met.select(F.col("x.cls").alias("a"), F.col("y.cls").alias("b")).groupBy("a", "b").agg(F.count(F.lit(1)).alias("c"))
-            best = met.groupBy("a").agg(F.max(F.struct("c", "b")).alias("m")).select("a", "m.b")  # one check for each row
-        else:
-            met = met.filter("x.cls < y.cls").groupBy(F.col("x.cls").alias("a"), F.col("y.cls").alias("b")).agg(F.count(F.lit(1)).alias("c"), F.first("x.n").alias("n"), F.first("y.n").alias("m"))
-            best = met.filter(F.col("c") + F.greatest(rest(F.col("n")), rest(F.col("m"))) >= _need(F.col("n"), F.col("m"), percent)).select("a", "b")
-        best = best.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-        if checked is not None:
-            best = best.join(checked, ["a", "b"], "left_anti")
-        best = materialize(best, f"ngram-pairs-{k}")
-        if best.isEmpty():
-            if k == star_rounds:
-                break
-            continue
-        new = materialize(linked(best, store, percent), f"ngram-links-{k}")
-        checked = best if checked is None else checked.union(best)
-        links = new if links is None else links.union(new)
-        labels = components(links, f"ngram-{k}")
-    return labels if labels is not None else classes.select(F.col("cls").alias("node"), F.col("cls").alias("comp")).limit(0)
+    entries = classes.select(F.col("cls").alias("id"), "n", F.posexplode("lead").alias("at", "key"))
+    shared = entries.groupBy("key").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").select("key")
+    product = materialize(entries.join(shared, "key").select("key", "id", "n", "at"), "ngram-product")
+    store = whole_sets(docs, sets, product.select(F.col("id").alias("cls")).distinct(), levels, width)
+
+    def fits(x: str, y: str) -> Column:
+        """By sizes, and by what can still follow this entry."""
+        n, m, i, j = (F.col(f"{t}.{c}") for c in ("n", "at") for t in (x, y))
+        return _sizes_fit(n, m, percent) & (1 + F.least(i, j) + F.least(n - i - 1, m - j - 1) >= _need(n, m, percent))
+
+    def last(pairs: DataFrame) -> DataFrame:
+        """By the accumulated overlap and the longest rest past the cut."""
+        rest = lambda n: F.ceil(percent * n / 100.0 - 1e-9) - 1
+        return pairs.filter(F.col("c") + F.greatest(rest(F.col("x.n")), rest(F.col("y.n"))) >= _need(F.col("x.n"), F.col("y.n"), percent))
+
+    return linked_components(product, fits, lambda pairs: linked(pairs, store, percent), last, star_rounds, "ngram")
 
 
 def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
@@ -222,8 +197,11 @@ def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCE
     levels = docs.sparkSession.sparkContext.broadcast(frequency_levels(texts, width))
     sets = materialize(doc_sets(docs, levels, width, percent), "ngram-classes")
     labels = class_components(docs, sets, levels, width, percent)
-    rows = sets.select("doc_id", "n", "cls")
-    named = rows.join(labels.select(F.col("node").alias("cls"), "comp"), "cls", "left").withColumn("comp", F.coalesce("comp", "cls"))
+    named = sets.select("doc_id", "n", "cls")
+    if labels is not None:
+        named = named.join(labels.withColumnRenamed("node", "cls"), "cls", "left").withColumn("comp", F.coalesce("comp", "cls"))
+    else:
+        named = named.withColumn("comp", F.col("cls"))
     full = named.filter("n > 0")
     smallest = full.groupBy("comp").agg(F.min("doc_id").alias("component_id"))
     joined = full.join(smallest, "comp")
