@@ -4,8 +4,10 @@ Every version of every file is a row (path, text). Contents are addressed by SHA
 the ledger holds one row for each (blob, rule, rule version) that was ever scanned, with
 the spans found. A scan
 
-1. hashes all rows on the JVM,
-2. picks one row for each unseen content and ships only these,
+1. hashes all rows on the JVM, and tests each for the signs of the rules (a pattern that
+   every match of a rule must hold),
+2. picks one row for each unseen content; a content without a sign needs no further look,
+   and only the texts of the others travel,
 3. scans a blob with the rules whose (blob, rule, version) the ledger lacks,
 4. appends to the ledger, and joins all findings back to all paths by the address.
 
@@ -31,17 +33,20 @@ from sigrules.plans.storage import materialize
 
 @dataclass(frozen=True)
 class Rule:
-    """A pattern; group ``part`` of a match must have ``least`` characters, and ``hint`` stand in the text."""
+    """A pattern; group ``part`` of a match must have ``least`` characters.
+
+    Every match holds ``sign``, which is read by Java and Python alike; empty: any text may match.
+    """
 
     kind: str
     pattern: str
     least: int = 1
     part: int = 0
-    hint: str = ""
+    sign: str = ""
     version: int = 1
 
     def spans(self, text: str):
-        if self.hint and not _compiled(self.hint).search(text):
+        if self.sign and not _compiled(self.sign).search(text):
             return
         for m in _compiled(self.pattern).finditer(text):
             if m.end(self.part) - m.start(self.part) >= self.least:
@@ -59,21 +64,21 @@ def _compiled(pattern: str) -> re.Pattern:
 
 #: The base kinds, in the order in which ties of their start are listed.
 BASE_RULES = (
-    Rule("assign", r"""((?ai:password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", 6, 2, hint="[:=]"),
-    Rule("access", r"AKIA[A-Z0-9]{16,}", 20),
-    Rule("hex", r"[0-9a-f]{24,}", 24),
+    Rule("assign", r"""((?ai:password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", 6, 2, sign=r"""[dDtTnNyY]["']?\x20*[:=]"""),
+    Rule("access", r"AKIA[A-Z0-9]{16,}", 20, sign="AKIA"),
+    Rule("hex", r"[0-9a-f]{24,}", 24, sign="[0-9a-f]{24}"),
 )
 #: Further kinds; their prefixes and lengths follow the public formats of the credentials.
 MORE_RULES = (
-    Rule("private_key", r"-----BEGIN [A-Z ]*PRIVATE KEY(?: BLOCK)?-----(?s:.*?)-----END [A-Z ]*PRIVATE KEY(?: BLOCK)?-----"),
-    Rule("jwt", r"\beyJ[A-Za-z0-9_-]{8,}\.eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}"),
-    Rule("github", r"\b(?:gh[pousr]_[A-Za-z0-9]{36,}|github_pat_[A-Za-z0-9_]{40,})"),
-    Rule("slack", r"\bxox[abprs]-[A-Za-z0-9-]{10,}"),
-    Rule("google_api", r"\bAIza[A-Za-z0-9_-]{35}"),
-    Rule("stripe", r"\b[rs]k_live_[A-Za-z0-9]{16,}"),
-    Rule("temporary_access", r"\bASIA[A-Z0-9]{16}\b"),
-    Rule("bearer", r"\bBearer\x20+[A-Za-z0-9._~+/-]{20,}=*"),
-    Rule("url_password", r"\b[a-z][a-z0-9+.-]*://[^\s/:@]{1,64}:[^\s/:@]{3,64}@", hint="://"),
+    Rule("private_key", r"-----BEGIN [A-Z ]*PRIVATE KEY(?: BLOCK)?-----(?s:.*?)-----END [A-Z ]*PRIVATE KEY(?: BLOCK)?-----", sign="-----BEGIN"),
+    Rule("jwt", r"\beyJ[A-Za-z0-9_-]{8,}\.eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}", sign="eyJ"),
+    Rule("github", r"\b(?:gh[pousr]_[A-Za-z0-9]{36,}|github_pat_[A-Za-z0-9_]{40,})", sign="gh[pousr]_|github_pat_"),
+    Rule("slack", r"\bxox[abprs]-[A-Za-z0-9-]{10,}", sign="xox[abprs]-"),
+    Rule("google_api", r"\bAIza[A-Za-z0-9_-]{35}", sign="AIza"),
+    Rule("stripe", r"\b[rs]k_live_[A-Za-z0-9]{16,}", sign="k_live_"),
+    Rule("temporary_access", r"\bASIA[A-Z0-9]{16}\b", sign="ASIA[A-Z0-9]{16}"),
+    Rule("bearer", r"\bBearer\x20+[A-Za-z0-9._~+/-]{20,}=*", sign="Bearer\\x20"),
+    Rule("url_password", r"\b[a-z][a-z0-9+.-]{0,30}://[^\s/:@]{1,64}:[^\s/:@]{3,64}@", sign="://[^/:@]{1,64}:"),
 )
 RULES = BASE_RULES + MORE_RULES
 SPAN = "array<struct<start:long,stop:long>>"
@@ -84,6 +89,12 @@ def with_address(versions: DataFrame, text: str = "text") -> DataFrame:
     return versions.withColumn("blob", F.sha2(F.coalesce(F.col(text), F.lit("")), 256))
 
 
+def has_sign(text: Column, rules: tuple[Rule, ...]) -> Column:
+    if not all(r.sign for r in rules):
+        return F.lit(True)
+    return text.rlike("|".join(f"(?:{r.sign})" for r in rules))
+
+
 def scan_blobs(blobs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
     """Ledger rows of (blob, text, known), where ``known`` lists the rule versions already scanned.
 
@@ -108,23 +119,32 @@ def scan_blobs(blobs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
 
 
 def unseen(versions: DataFrame, ledger: DataFrame | None, rules: tuple[Rule, ...] = RULES) -> DataFrame:
-    """One row (blob, text, known) for each content that some rule version hasn't seen.
+    """One row (blob, path_, sign, known) for each content that some rule version hasn't seen.
 
-    Only ids and addresses are shuffled to choose the row that stands for a content; texts
-    travel once, and only by their row's own key, so a content with many copies doesn't
-    meet in one task.
+    Only ids and addresses are shuffled to choose the row that stands for a content, and
+    tasks combine their own copies first.
     """
-    keyed = with_address(versions.select(F.col("path_"), F.coalesce("text", F.lit("")).alias("text")))
-    chosen = keyed.groupBy("blob").agg(F.min("path_").alias("path_"))
+    text = F.coalesce("text", F.lit(""))
+    chosen = with_address(versions).select("blob", "path_", has_sign(text, rules).alias("sign")).groupBy("blob").agg(F.min("path_").alias("path_"), F.max("sign").alias("sign"))
     if ledger is None:
-        chosen = chosen.withColumn("known", F.lit(None).cast("array<string>"))
-    else:
-        wanted = spark_rules(versions, rules)
-        seen = ledger.join(F.broadcast(wanted), ["rule", "version"]).groupBy("blob").agg(F.collect_set(F.concat_ws("@", "rule", "version")).alias("known"))
-        chosen = chosen.join(seen, "blob", "left").filter(F.coalesce(F.size("known"), F.lit(0)) < len(rules))
-    ours = chosen.select(F.col("blob").alias("blob_"), F.col("path_").alias("chosen_"), "known")
-    met = keyed.join(ours, keyed["path_"].eqNullSafe(ours["chosen_"]) & (keyed["blob"] == ours["blob_"]))
-    return met.select("blob", "text", "known")
+        return chosen.withColumn("known", F.lit(None).cast("array<string>"))
+    wanted = spark_rules(versions, rules)
+    seen = ledger.join(F.broadcast(wanted), ["rule", "version"]).groupBy("blob").agg(F.collect_set(F.concat_ws("@", "rule", "version")).alias("known"))
+    return chosen.join(seen, "blob", "left").filter(F.coalesce(F.size("known"), F.lit(0)) < len(rules))
+
+
+def fresh_rows(versions: DataFrame, ledger: DataFrame | None, rules: tuple[Rule, ...] = RULES) -> DataFrame:
+    """Ledger rows of all unseen pairs of blob and rule version."""
+    todo = materialize(unseen(versions, ledger, rules), "secret-unseen")
+    every = F.array(*(F.struct(F.lit(r.kind).alias("rule"), F.lit(r.version).alias("version")) for r in rules))
+    left = F.filter(every, lambda r: ~F.array_contains(F.coalesce("known", F.array().cast("array<string>")), F.concat_ws("@", r["rule"], r["version"])))
+    blank = todo.filter("not sign").select("blob", F.explode(left).alias("r")).select("blob", "r.rule", "r.version", F.array().cast(SPAN).alias("spans"))
+    texts = versions.select("path_", F.coalesce("text", F.lit("")).alias("text"))
+    texts = with_address(texts.filter(has_sign(F.col("text"), rules)))
+    ours = todo.filter("sign").select(F.col("blob").alias("blob_"), F.col("path_").alias("chosen_"), "known")
+    met = texts.join(ours, texts["path_"].eqNullSafe(ours["chosen_"]) & (texts["blob"] == ours["blob_"]))
+    # rows repeated with their id and text would be scanned twice: one is enough
+    return scan_blobs(met.select("blob", "text", "known"), rules).dropDuplicates(["blob", "rule", "version"]).unionByName(blank)
 
 
 def spark_rules(df: DataFrame, rules: tuple[Rule, ...]) -> DataFrame:
@@ -138,8 +158,7 @@ def update_ledger(versions: DataFrame, ledger_path: str | None = None, rules: tu
     ledger = None
     if ledger_path is not None:
         ledger = spark.createDataFrame([], LEDGER) if not _exists(spark, ledger_path) else spark.read.schema(LEDGER).parquet(ledger_path)
-    # rows repeated with their id and text would be scanned twice: one is enough
-    fresh = scan_blobs(unseen(renamed, ledger, rules), rules).dropDuplicates(["blob", "rule", "version"])
+    fresh = fresh_rows(renamed, ledger, rules)
     if ledger_path is None:
         return materialize(fresh, "secret-ledger")
     materialize(fresh, "secret-new").write.mode("append").parquet(ledger_path)
