@@ -17,6 +17,13 @@ def _vocabulary(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
+def op1_pii_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from sigrules.llm.pii import KINDS, pseudonymise
+
+    done = pseudonymise(_table(spark, sf_dir, "documents").select("doc_id", "text"), key="a key of the user's own")
+    return done.select("doc_id", "text", *(done["pii_counts"][k].alias(f"n_{k}") for k in KINDS))
+
+
 def op2_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from sigrules.llm.packing import pack
 
