@@ -36,11 +36,11 @@ from sigrules.llm.batches import arrow_map, text_columns
 from sigrules.plans.storage import materialize
 
 FOLDS, HELD_FOLD = 5, 1
-HEAD = 100_000
+HEAD = 300_000
 ROUNDS = 2
 MIN_BACKOFF = 1e-4
 #: pieces longer than this are not used as arcs of a word
-MAX_PIECE = 24
+MAX_PIECE = 16
 #: words longer than this are cut into parts of this length, so that one word's work is bounded
 MAX_WORD = 400
 LOG10 = math.log(10.0)
@@ -87,7 +87,7 @@ def word_counts(texts: DataFrame) -> DataFrame:
                     else:
                         have[1] += k
                         have[2] += k_all
-                if len(table) > 200_000:
+                if len(table) > 300_000:
                     yield flush()
         if table:
             yield flush()
@@ -104,7 +104,7 @@ class Lattice:
 
     def forward(self, word: str) -> tuple[list[float], list[list[tuple[int, float, str]]]]:
         """Log mass of every prefix, and the arcs that end there: (start, score, piece)."""
-        get, longest, n = self.scores.get, self.longest, len(word)
+        get, longest, n, exp, log = self.scores.get, self.longest, len(word), math.exp, math.log
         alpha = [0.0] + [-math.inf] * n
         arcs: list[list[tuple[int, float, str]]] = [[]]
         for stop in range(1, n + 1):
@@ -115,9 +115,12 @@ class Lattice:
                     into.append((start, score, word[start:stop]))
             if not into or into[-1][0] != stop - 1:  # no piece for this character: its bytes
                 into.append((stop - 1, self.byte_score * len(word[stop - 1].encode()), ""))
-            masses = [alpha[a] + s for a, s, _ in into]
-            top = max(masses)
-            alpha[stop] = top + math.log(sum(math.exp(m - top) for m in masses))
+            if len(into) == 1:
+                alpha[stop] = alpha[into[0][0]] + into[0][1]
+            else:
+                masses = [alpha[a] + s for a, s, _ in into]
+                top = max(masses)
+                alpha[stop] = top + log(sum([exp(m - top) for m in masses]))
             arcs.append(into)
         return alpha, arcs
 
