@@ -332,7 +332,7 @@ def tightness_line_returnflag(spark, sf_dir):
 
 @query
 def planted_top_rule(spark, sf_dir):
-    return experiments.planted_run(spark, synth.SyntheticSpec(n_tx=2000, n_items=500, n_patterns=300)).drop("wall_ms", "seconds")
+    return experiments.planted_run(spark, synth.SyntheticSpec(n_tx=2000, n_items=1000, n_patterns=300)).drop("wall_ms", "seconds")
 
 
 @query

@@ -78,7 +78,12 @@ def generate_planted(spark: SparkSession, spec: SyntheticSpec) -> tuple[Baskets,
     """Baskets with items i0, i1, ... and the conclusion set to the planted pattern's last item."""
     found, weights, corruption = patterns(spec)
     of_size = [k for k, p in enumerate(found) if len(p) == spec.planted_size] or [0]
-    chosen = max(of_size, key=lambda k: weights[k])
+    holders: dict[int, int] = {}
+    for p in found:
+        for item in p:
+            holders[item] = holders.get(item, 0) + 1
+    # a conclusion that few other patterns hold, else one of these may be the best rule
+    chosen = max(of_size, key=lambda k: (-holders[found[k][-1]], weights[k]))
     weights[chosen] *= spec.planted_weight_factor
     corruption[chosen] = spec.planted_corruption
     total = sum(weights)
