@@ -23,3 +23,16 @@ def arrow_map(df: DataFrame, fn: Callable[[pa.RecordBatch], Iterator[pa.RecordBa
 def text_columns(df: DataFrame, *names: str, text: str = "text") -> DataFrame:
     """Only the columns an operator reads, with a null text as an empty one."""
     return df.select(*names, F.coalesce(F.col(text), F.lit("")).alias("text"))
+
+
+def free_name(df: DataFrame, name: str) -> str:
+    """``name``, or a longer one, that no column of ``df`` has."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
+def without_columns(df: DataFrame, *names: str) -> DataFrame:
+    """``df`` without columns that an operator is about to add."""
+    return df.select(*(F.col(f"`{c}`") for c in df.columns if c.lower() not in {n.lower() for n in names}))

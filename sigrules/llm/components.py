@@ -36,6 +36,7 @@ def linked_components(
     fits: Callable[[str, str], Column],
     verify: Callable[[DataFrame], DataFrame],
     last: Callable[[DataFrame], DataFrame] | None = None,
+    screen: Callable[[DataFrame], DataFrame] | None = None,
     star_rounds: int = 3,
     label: str = "links",
 ) -> DataFrame | None:
@@ -44,7 +45,8 @@ def linked_components(
     ``postings``: key, id and attributes. ``fits(x, y)``: a bound on the attributes of two
     aliased rows, true for every pair that can pass. ``verify``: (a, b) to those that pass.
     ``last``: drops pairs of the last round, which come as (a, b, c = keys in common, x, y =
-    structs of a row of either side).
+    structs of a row of either side). ``screen``: a cheaper bound on the pairs (a, b) of the
+    other rounds, before the check.
 
     The first rounds compare every id of a key with that key's pivot alone and check one
     pivot for each id; later rounds pass over keys whose ids already are one component, and
@@ -75,6 +77,8 @@ def linked_components(
         best = best.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
         if checked is not None:
             best = best.join(checked, ["a", "b"], "left_anti")
+        if screen is not None and k < star_rounds:
+            best = screen(best)
         best = materialize(best, f"{label}-pairs-{k}")
         if best.isEmpty():
             continue

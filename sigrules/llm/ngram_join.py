@@ -40,9 +40,11 @@ from sigrules.plans.storage import materialize
 WIDTH = 4
 PERCENT = 85
 #: cells of each of the sketch's two rows; its size doesn't grow with the input
-CELLS = 1 << 21
+CELLS = 1 << 20
 BLOCKS = 64
 STAR_ROUNDS = 3
+#: so many 8-byte ids may be sent to all tasks
+MAX_SENT = 500_000
 U = np.uint64
 
 
@@ -126,22 +128,45 @@ def doc_sets(docs: DataFrame, levels, width: int = WIDTH, percent: int = PERCENT
     return arrow_map(text_columns(docs, F.col("doc_id").cast("long").alias("doc_id")), sets, "doc_id long, n int, cls long, lead array<long>")
 
 
-def whole_sets(docs: DataFrame, sets: DataFrame, wanted: DataFrame, levels, width: int = WIDTH) -> DataFrame:
-    """cls and all its entries (sorted, as bytes) for the classes of ``wanted``; one text each."""
-    one = sets.join(wanted, "cls", "left_semi").groupBy("cls").agg(F.min("doc_id").alias("rep"))
+def whole_sets(docs: DataFrame, sets: DataFrame, wanted: DataFrame, levels, width: int = WIDTH, max_sent: int = MAX_SENT) -> DataFrame:
+    """cls and all its entries (sorted, as bytes) for the classes of ``wanted``; one text each.
+
+    Few classes are looked up by a map over the texts; many meet them in a join.
+    """
+    one = materialize(sets.join(wanted, "cls", "left_semi").groupBy("cls").agg(F.min("doc_id").alias("rep")), "ngram-wanted")
     texts = text_columns(docs, F.col("doc_id").cast("long").alias("doc_id"))
-    met = texts.join(one, texts["doc_id"].eqNullSafe(one["rep"])).select("cls", "text")
+    schema = "cls long, entries binary"
 
-    def entries_of(batch):
-        for lo, hi, data, off in tn.text_slices(batch.column(1)):
+    def packed(classes: np.ndarray | None, col: pa.Array):
+        for lo, hi, data, off in tn.text_slices(col):
             entries, first = ordered_sets(data, off, width, levels.value)
             own = _class_keys(entries, first)
-            want = batch.column(0).slice(lo, hi - lo).to_numpy()
+            want = own if classes is None else classes[lo:hi]
             keep = np.flatnonzero(own == want)  # rows with equal doc_id may hold another text
             raw = [entries[first[k] : first[k + 1]].tobytes() for k in keep]
             yield pa.RecordBatch.from_arrays([pa.array(want[keep]), pa.array(raw, pa.binary())], ["cls", "entries"])
 
-    return materialize(arrow_map(met, entries_of, "cls long, entries binary").dropDuplicates(["cls"]), "ngram-sets")
+    known = one.filter("rep is not null")
+    if known.count() <= max_sent:
+        rows = known.toArrow().sort_by("rep")
+        shared = docs.sparkSession.sparkContext.broadcast((rows.column("rep").to_numpy(), rows.column("cls").to_numpy()))
+
+        def pick(batch):
+            reps, classes = shared.value
+            own = batch.column(0).to_numpy()
+            lo, hi = np.searchsorted(reps, own, "left"), np.searchsorted(reps, own, "right")
+            if (hi > lo).any():
+                row = np.repeat(np.arange(len(own)), hi - lo)
+                at = np.concatenate([np.arange(a, b) for a, b in zip(lo[hi > lo], hi[hi > lo], strict=True)])
+                yield from packed(classes[at], batch.column(1).take(pa.array(row)))
+
+        found = arrow_map(texts.filter("doc_id is not null"), pick, schema)
+    else:
+        met = texts.join(known, texts["doc_id"] == known["rep"]).select("cls", "text")
+        found = arrow_map(met, lambda b: packed(b.column(0).to_numpy(), b.column(1)), schema)
+    nameless = arrow_map(texts.filter("doc_id is null"), lambda b: packed(None, b.column(1)), schema)
+    nameless = nameless.join(one.filter("rep is null").select("cls"), "cls", "left_semi").dropDuplicates(["cls"])
+    return materialize(found.union(nameless), "ngram-sets")
 
 
 def linked(pairs: DataFrame, store: DataFrame, percent: int = PERCENT) -> DataFrame:
@@ -173,22 +198,45 @@ def _need(n: Column, m: Column, percent: int) -> Column:
 def class_components(docs: DataFrame, sets: DataFrame, levels, width: int = WIDTH, percent: int = PERCENT, star_rounds: int = STAR_ROUNDS) -> DataFrame | None:
     """node, comp of every class that is linked with another; None if there are none."""
     classes = sets.filter("n > 0").select("cls", "n", "lead").dropDuplicates(["cls"])
-    entries = classes.select(F.col("cls").alias("id"), "n", F.posexplode("lead").alias("at", "key"))
+    classes = materialize(classes, "ngram-sets-once")
+    entries = classes.select(F.col("cls").alias("id"), F.explode("lead").alias("key"))
     shared = entries.groupBy("key").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").select("key")
-    product = materialize(entries.join(shared, "key").select("key", "id", "n", "at"), "ngram-product")
-    store = whole_sets(docs, sets, product.select(F.col("id").alias("cls")).distinct(), levels, width)
-
-    def fits(x: str, y: str) -> Column:
-        """By sizes, and by what can still follow this entry."""
-        n, m, i, j = (F.col(f"{t}.{c}") for c in ("n", "at") for t in (x, y))
-        return _sizes_fit(n, m, percent) & (1 + F.least(i, j) + F.least(n - i - 1, m - j - 1) >= _need(n, m, percent))
-
-    def last(pairs: DataFrame) -> DataFrame:
-        """By the accumulated overlap and the longest rest past the cut."""
-        rest = lambda n: F.ceil(percent * n / 100.0 - 1e-9) - 1
-        return pairs.filter(F.col("c") + F.greatest(rest(F.col("x.n")), rest(F.col("y.n"))) >= _need(F.col("x.n"), F.col("y.n"), percent))
-
-    return linked_components(product, fits, lambda pairs: linked(pairs, store, percent), last, star_rounds, "ngram")
+    met = entries.join(shared, "key")
+    product = materialize(met.join(classes.select(F.col("cls").alias("id"), "n"), "id").select("key", "id", "n"), "ngram-product")
+
+    def enough(n: Column, m: Column, overlap: Column) -> Column:
+        """The overlap of the leading entries and the longest rest past the cut reach the threshold."""
+        rest = lambda size: F.ceil(percent * size / 100.0 - 1e-9) - 1
+        return overlap + F.greatest(rest(n), rest(m)) >= _need(n, m, percent)
+
+    def screen(pairs: DataFrame) -> DataFrame:
+        wanted = pairs.select(F.col("a").alias("cls")).union(pairs.select("b")).distinct()
+        leads = materialize(classes.join(wanted, "cls", "left_semi"), "ngram-leads")
+        side = lambda t: leads.select(F.col("cls").alias(t), F.col("n").alias(f"n{t}"), F.col("lead").alias(f"lead{t}"))
+        met = pairs.join(side("a"), "a").join(side("b"), "b")
+        return met.filter(enough(F.col("na"), F.col("nb"), F.size(F.array_intersect("leada", "leadb")))).select("a", "b")
+
+    stores: list[DataFrame] = []
+
+    def verify(pairs: DataFrame) -> DataFrame:
+        new = pairs.select(F.col("a").alias("cls")).union(pairs.select("b")).distinct()
+        for known in stores:
+            new = new.join(known.select("cls"), "cls", "left_anti")
+        stores.append(whole_sets(docs, sets, new, levels, width))
+        every = stores[0]
+        for more in stores[1:]:
+            every = every.union(more)
+        return linked(pairs, every, percent)
+
+    return linked_components(
+        product,
+        lambda x, y: _sizes_fit(F.col(f"{x}.n"), F.col(f"{y}.n"), percent),
+        verify,
+        lambda pairs: pairs.filter(enough(F.col("x.n"), F.col("y.n"), F.col("c"))),
+        screen,
+        star_rounds,
+        "ngram",
+    )
 
 
 def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:

@@ -27,6 +27,8 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from sigrules.llm.batches import free_name, without_columns
+
 ROUNDS = 8
 
 #: The formats looked for, in the order in which they are tried at a place.
@@ -37,7 +39,7 @@ FORMATS = {
     "date": r"(?:(?:19|20)[0-9]{2}-[0-9]{2}-[0-9]{2}|[0-9]{1,2}[./][0-9]{1,2}[./](?:19|20)[0-9]{2})(?![0-9./-][0-9])(?![0-9])",
     "ip": r"[0-9]{1,3}\.[0-9]{1,3}\.[0-9]{1,3}\.[0-9]{1,3}(?![0-9])(?!\.[0-9])",
     "phone": r"(?:\+[0-9]{1,3}[ .-]?)?\([0-9]{2,4}\)[ .-]?[0-9]{3,4}[ .-]?[0-9]{3,4}(?![0-9])|\+[0-9](?:[ .-]?[0-9]){6,14}(?![0-9])|[0-9]{3}[ .-][0-9]{3}[ .-][0-9]{4}(?![0-9-])",
-    "card": r"[0-9](?:[ -]?[0-9]){12,18}(?![0-9])",
+    "card": r"(?:[0-9]{13,19}|[0-9]{4}(?:-[0-9]{4}){2}-[0-9]{1,7}|[0-9]{4}(?: [0-9]{4}){3}|[0-9]{4}[ -][0-9]{6}[ -][0-9]{5})(?![0-9])",
 }
 KINDS = tuple(FORMATS)
 #: nothing of a number or word may stand before a match
@@ -291,18 +293,20 @@ def pseudonym(m: Column, kind: Column, key: str, invert: bool = False) -> Column
 
 def pseudonymise(docs: DataFrame, key: str, text: str = "text", invert: bool = False) -> DataFrame:
     """``docs`` with the text's validated values replaced, and pii_counts: map of kind to number."""
+    docs = without_columns(docs, "pii_counts")
     names = docs.columns
+    at_m, at_k, at_s = (free_name(docs, c) for c in ("matches_", "kinds_", "swaps_"))
     signed = F.coalesce(F.col(text).rlike(SIGN), F.lit(False))
     no_match = F.array().cast("array<string>")
-    found = docs.withColumn("matches_", F.when(signed, F.regexp_extract_all(F.col(text), F.lit(PATTERN), F.lit(0))).otherwise(no_match))
-    kinds = found.withColumn("kinds_", F.transform("matches_", kind_of))
-    swapped = kinds.withColumn("swaps_", F.zip_with("matches_", "kinds_", lambda m, k: pseudonym(m, k, key, invert)))
+    found = docs.withColumn(at_m, F.when(signed, F.regexp_extract_all(F.col(text), F.lit(PATTERN), F.lit(0))).otherwise(no_match))
+    kinds = found.withColumn(at_k, F.transform(at_m, kind_of))
+    swapped = kinds.withColumn(at_s, F.zip_with(at_m, at_k, lambda m, k: pseudonym(m, k, key, invert)))
     pieces = F.split(F.col(text), PATTERN, -1)
-    joined = F.array_join(F.zip_with(pieces, "swaps_", lambda p, s: F.concat(p, F.coalesce(s, F.lit("")))), "")
-    done = swapped.withColumn(text, F.when(F.size("matches_") > 0, joined).otherwise(F.col(text)))
+    joined = F.array_join(F.zip_with(pieces, at_s, lambda p, s: F.concat(p, F.coalesce(s, F.lit("")))), "")
+    done = swapped.withColumn(text, F.when(F.size(at_m) > 0, joined).otherwise(F.col(text)))
 
     def number(kind: str) -> Column:
-        return F.size(F.filter("kinds_", lambda x: x == kind)).cast("long")
+        return F.size(F.filter(at_k, lambda x: x == kind)).cast("long")
 
     counts = F.map_from_arrays(F.array(*(F.lit(k) for k in KINDS)), F.array(*(number(k) for k in KINDS)))
-    return done.withColumn("pii_counts", counts).select(*names, "pii_counts")
+    return done.withColumn("pii_counts", counts).select(*(F.col(f"`{c}`") for c in names), "pii_counts")
