@@ -246,7 +246,7 @@ def score_texts(docs: DataFrame, vocabulary: str, head: int = HEAD, rounds: int
                 spot = np.minimum(np.searchsorted(keys, h), max(len(keys) - 1, 0))
                 in_head = keys[spot] == h if len(keys) else np.zeros(len(h), bool)
                 spot, head_row = spot[in_head], row[in_head]
-                sums = [np.bincount(head_row, table[spot], minlength=n) for table in (known, base, score)]
+                sums = [np.bincount(head_row, table[spot], minlength=n).astype(np.float64) for table in (known, base, score)]
                 tail_h, tail_row = h[~in_head], row[~in_head]
                 if len(tail_h):
                     order = np.lexsort((tail_h, tail_row))
