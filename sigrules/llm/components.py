@@ -45,8 +45,8 @@ def linked_components(
     ``postings``: key, id and attributes. ``fits(x, y)``: a bound on the attributes of two
     aliased rows, true for every pair that can pass. ``verify``: (a, b) to those that pass.
     ``last``: drops pairs of the last round, which come as (a, b, c = keys in common, x, y =
-    structs of a row of either side). ``screen``: a cheaper bound on the pairs (a, b) of the
-    other rounds, before the check.
+    structs of a row of either side). ``screen``: a cheaper bound on the pairs (a, b), before
+    the check.
 
     The first rounds compare every id of a key with that key's pivot alone and check one
     pivot for each id; later rounds pass over keys whose ids already are one component, and
@@ -54,7 +54,7 @@ def linked_components(
     a key and haven't been checked, so no link between components is missed.
     """
     attrs = [c for c in postings.columns if c not in ("key", "id")]
-    links = labels = checked = None
+    labels = checked = None
     for k in range(star_rounds + 1):
         if labels is None:
             now = postings.withColumn("comp", F.col("id"))
@@ -77,7 +77,7 @@ def linked_components(
         best = best.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
         if checked is not None:
             best = best.join(checked, ["a", "b"], "left_anti")
-        if screen is not None and k < star_rounds:
+        if screen is not None:
             best = screen(best)
         best = materialize(best, f"{label}-pairs-{k}")
         if best.isEmpty():
@@ -86,6 +86,15 @@ def linked_components(
         checked = best if checked is None else checked.union(best)
         if new.isEmpty():
             continue
-        links = new if links is None else links.union(new)
-        labels = components(links, f"{label}-comp-{k}")
+        if labels is None:
+            labels = components(new, f"{label}-comp-{k}")
+            continue
+        # between components that are known, new links are few: only these are connected anew
+        old = labels.withColumnRenamed("comp", "was")
+        lift = lambda side: F.coalesce(F.col(f"{side}.was"), F.col(f"l.{side}")).alias(side)
+        lifted = new.alias("l").join(old.alias("a"), F.col("l.a") == F.col("a.node"), "left").join(old.alias("b"), F.col("l.b") == F.col("b.node"), "left").select(lift("a"), lift("b"))
+        fresh = components(lifted, f"{label}-comp-{k}")
+        moved = old.join(fresh.withColumnRenamed("node", "was"), "was", "left").select("node", F.coalesce("comp", "was").alias("comp"))
+        added = fresh.join(old, "node", "left_anti")
+        labels = materialize(moved.unionByName(added), f"{label}-labels-{k}")
     return labels

@@ -9,8 +9,9 @@ that can reach the threshold is made:
   row of n entries takes part with its first n - ceil(t n) + 1 only: two rows at
   Jaccard t or more share one of these. Frequent passages end up past the cut;
 * a column with one entry gives no product and goes; the rest is blocked by column;
-* a pair is dropped by its sizes (n_a < t n_b), and, once the overlaps of its columns
-  are accumulated, when overlap + longest rest stays below t / (1 + t) (n_a + n_b);
+* a pair is dropped by its sizes (n_a < t n_b), by what can follow its first common column
+  (columns now ordered by their exact number of rows), and, once the overlaps of its
+  columns are accumulated, when overlap + longest rest stays below t / (1 + t) (n_a + n_b);
 * what remains is checked on whole sets.
 
 Components come first by stars: each row of a column meets that column's pivot alone,
@@ -30,6 +31,7 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from sigrules.llm import textnum as tn
@@ -42,7 +44,7 @@ PERCENT = 85
 #: cells of each of the sketch's two rows; its size doesn't grow with the input
 CELLS = 1 << 20
 BLOCKS = 64
-STAR_ROUNDS = 3
+STAR_ROUNDS = 2
 #: so many 8-byte ids may be sent to all tasks
 MAX_SENT = 500_000
 U = np.uint64
@@ -200,13 +202,24 @@ def class_components(docs: DataFrame, sets: DataFrame, levels, width: int = WIDT
     classes = sets.filter("n > 0").select("cls", "n", "lead").dropDuplicates(["cls"])
     classes = materialize(classes, "ngram-sets-once")
     entries = classes.select(F.col("cls").alias("id"), F.explode("lead").alias("key"))
-    shared = entries.groupBy("key").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").select("key")
+    shared = entries.groupBy("key").agg(F.count(F.lit(1)).alias("c")).filter("c > 1")
     met = entries.join(shared, "key")
-    product = materialize(met.join(classes.select(F.col("cls").alias("id"), "n"), "id").select("key", "id", "n"), "ngram-product")
+    # from here on, entries are ordered by how many classes' leading parts they stand in;
+    # ``left``: entries of the class from this one on that another class has, too
+    left = F.row_number().over(W.partitionBy("id").orderBy(F.desc("c"), F.desc("key"))).alias("left")
+    placed = met.select("key", "id", left)
+    product = materialize(placed.join(classes.select(F.col("cls").alias("id"), "n"), "id").select("key", "id", "n", "left"), "ngram-product")
+
+    def rest(size: Column) -> Column:
+        return F.ceil(percent * size / 100.0 - 1e-9) - 1
+
+    def fits(x: str, y: str) -> Column:
+        """By sizes; and the first entry that two classes share must leave room for the overlap they need among their leading entries."""
+        n, m = F.col(f"{x}.n"), F.col(f"{y}.n")
+        return _sizes_fit(n, m, percent) & (F.least(F.col(f"{x}.left"), F.col(f"{y}.left")) + F.greatest(rest(n), rest(m)) >= _need(n, m, percent))
 
     def enough(n: Column, m: Column, overlap: Column) -> Column:
         """The overlap of the leading entries and the longest rest past the cut reach the threshold."""
-        rest = lambda size: F.ceil(percent * size / 100.0 - 1e-9) - 1
         return overlap + F.greatest(rest(n), rest(m)) >= _need(n, m, percent)
 
     def screen(pairs: DataFrame) -> DataFrame:
@@ -228,15 +241,7 @@ def class_components(docs: DataFrame, sets: DataFrame, levels, width: int = WIDT
             every = every.union(more)
         return linked(pairs, every, percent)
 
-    return linked_components(
-        product,
-        lambda x, y: _sizes_fit(F.col(f"{x}.n"), F.col(f"{y}.n"), percent),
-        verify,
-        lambda pairs: pairs.filter(enough(F.col("x.n"), F.col("y.n"), F.col("c"))),
-        screen,
-        star_rounds,
-        "ngram",
-    )
+    return linked_components(product, fits, verify, screen=screen, star_rounds=star_rounds, label="ngram")
 
 
 def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
