@@ -112,7 +112,9 @@ def benchmarked(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Documents as token sets; ``leak``: one of the benchmark's texts stands in it (items joined by their first eight words)."""
     d, b = read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "benchmark")
     eight = lambda words: F.transform(F.sequence(F.lit(0), F.greatest(F.size(words) - 8, F.lit(0))), lambda k: F.xxhash64(F.array_join(F.slice(words, k + 1, 8), " ")))
-    keyed = d.select("doc_id", F.explode(F.array_distinct(eight(F.split("text", r"\s+")))).alias("key"))
+    # the words are bound once: inside the inner function they would be split again for each key
+    keys = F.flatten(F.transform(F.array(F.split("text", r"\s+")), eight))
+    keyed = d.select("doc_id", F.explode(F.array_distinct(keys)).alias("key"))
     items = b.select(F.col("text").alias("item_text"), F.xxhash64(F.array_join(F.slice(F.split("text", r"\s+"), 1, 8), " ")).alias("key"))
     maybe = keyed.join(items, "key").select("doc_id", "item_text")
     hits = d.select("doc_id", "text").join(maybe, "doc_id").filter(F.contains("text", "item_text")).select("doc_id").distinct().withColumn("hit", F.lit(1))
