@@ -17,14 +17,15 @@ from sigrules.functions import measures as ms
 
 def session_baskets(events: DataFrame, gap: str = "30 minutes", watermark: str | None = "1 hour") -> DataFrame:
     """user_id, start, stop, items of the event types in each session; works on streams and tables."""
-    e = events.withWatermark("ts", watermark) if watermark and events.isStreaming else events
+    e = events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", watermark) if watermark and events.isStreaming else events
     grouped = e.groupBy("user_id", F.session_window("ts", gap)).agg(F.collect_set("event_type").alias("items"), F.count(F.lit(1)).alias("n_events"))
     return grouped.select("user_id", F.col("session_window.start").alias("start"), F.col("session_window.end").alias("stop"), F.array_sort("items").alias("items"), "n_events")
 
 
 def stream_contingency(baskets: DataFrame, watch_list: list[list[str]], conclusion: Column, ts: str = "ts", window: str = "1 hour", slide: str | None = None, watermark: str = "10 minutes") -> DataFrame:
     """start, itemset, n, m, x, y per window for every watched itemset; rows later than the watermark are dropped."""
-    b = baskets.withWatermark(ts, watermark) if baskets.isStreaming else baskets
+    # watermarks take instants only; files may hold local timestamps
+    b = baskets.withColumn(ts, F.col(ts).cast("timestamp")).withWatermark(ts, watermark) if baskets.isStreaming else baskets
     over = F.window(ts, window, slide) if slide else F.window(ts, window)
     holds = [F.forall(F.array(*map(F.lit, w)), lambda i: F.array_contains("items", i)).cast("long") for w in watch_list]
     c = conclusion.cast("long")

@@ -150,7 +150,7 @@ def test_cube_equals_combinations(spark):
 
 
 def test_stream_equals_batch(spark, sf, tmp_path):
-    events = tables.read_table(spark, sf, "events")
+    events = tables.read_table(spark, sf, "events").withColumn("ts", F.col("ts").cast("timestamp"))
     shape = lambda e: e.select("ts", F.array(F.concat(F.lit("ev="), "event_type")).alias("items"), (F.col("event_type") == "purchase").alias("p"))
     events.write.parquet(str(tmp_path / "in"))
     stream = shape(tables.stream_table(spark, str(tmp_path / "in"), events.schema))
