@@ -170,6 +170,39 @@ def test_line_dedup(spark, odd, none):
     assert {(r.doc_id, r.text) for r in line_dedup.dedup_lines(odd, max_sent=0).collect()} == got
 
 
+def test_line_pairs_meet_with_changed_words():
+    """Lines at 0.8 with long words changed, inserted or lost: the share that meets, against all pairs."""
+    rng = random.Random(5)
+    word = lambda k: "".join(rng.choice("abcdefghijklmnopqrstuvwxyzé") for _ in range(k))
+    for n in (3, 4, 6, 15, 30, 60):
+        pairs = []
+        while len(pairs) < 100:
+            old = [word(rng.choice((2, 3, 5, 7, 9))) for _ in range(n)]
+            new = list(old)
+            for _ in range(rng.randint(1, max(1, n // 6))):
+                k = rng.randrange(len(new))
+                new[k : k + 1] = rng.choice(([word(len(new[k]))], [new[k], word(4)], [])) or [new[k][::-1]]
+            x, y = " ".join(old), " ".join(new)
+            if x != y and line_dedup.edit_distance_within(x, y, int(0.2 * max(len(x), len(y)))):
+                pairs.append((x, y))
+        flat = [" ".join(w.upper() if i % 2 else w for w in t.split(" ")) for pair in pairs for i, t in enumerate(pair)]
+        found = list(textnum.text_slices(pa.array(flat)))
+        sets = []
+        for _, _, data, off in found:
+            row, number, h, n_chars, (values, firsts) = line_dedup.normal_hashes(data, off)
+            sets += [set(values[firsts[k] : firsts[k + 1]].tolist()) for k in range(len(row))]
+        met = sum(not sets[2 * k].isdisjoint(sets[2 * k + 1]) for k in range(len(pairs)))
+        assert met >= 95, (n, met)
+
+
+def test_line_dedup_of_changed_long_words(spark):
+    base = "the committee published another comprehensive statement concerning agricultural subsidies yesterday"
+    lines = [base, base.replace("agricultural", "environmental"), base.replace("published", "announced"), "Short header line", "short headed line", "something else entirely"]
+    df = spark.createDataFrame([(k, x) for k, x in enumerate(lines)], "doc_id long, text string")
+    got = {r.doc_id: r.n_lines_dropped for r in line_dedup.dedup_lines(df).collect()}
+    assert got == {0: 0, 1: 1, 2: 1, 3: 0, 4: 1, 5: 0}
+
+
 def test_edit_distance():
     def plain(a, b):
         row = list(range(len(b) + 1))
