@@ -28,9 +28,13 @@ def mine_all_conclusions(baskets: Baskets, measure: str = "chi2", tau: float = 3
     value = lambda: ms.MEASURES[measure].value(n, F.col("m"), F.col("x"), F.col("y"))
     met = long.join(ends, "tid").filter("item <> conclusion")
     y1 = met.groupBy("conclusion", "item").agg(F.sum("w").alias("y"))
-    every = wanted.crossJoin(F.broadcast(sizes)) if conclusions is not None and len(conclusions) <= 1000 else None
-    # a pair that never meets has y = 0, which may be significant, too
-    base = every.filter("item <> conclusion").join(y1, ["conclusion", "item"], "left").withColumn("y", F.coalesce("y", F.lit(0))) if every is not None else y1.join(wanted, "conclusion").join(sizes, "item")
+    seen = y1.join(wanted, "conclusion").join(sizes, "item").select("conclusion", "item", "m", "x", "y")
+    # a pair that never meets has y = 0, and its value hangs on its two sizes alone: distinct sizes are
+    # compared (at most twice as many pairs as rows of ``long``), and those that promise enough are filled
+    promise = F.greatest(value(), bounds.superset_bound(measure, n, F.col("m"), F.col("x"), F.col("y"))) if k_max == 2 else value()
+    classes = wanted.select("m").distinct().crossJoin(sizes.select("x").distinct()).withColumn("y", F.lit(0)).filter(promise >= tau)
+    apart = classes.join(wanted, "m").join(sizes, "x").filter("item <> conclusion").join(y1, ["conclusion", "item"], "left_anti")
+    base = seen.unionByName(apart.select("conclusion", "item", "m", "x", "y"))
     one = base.withColumn("value", value())
     out = one.filter(F.col("value") >= tau).select("conclusion", F.array("item").alias("items"), F.lit(n).cast("long").alias("n"), "m", "x", "y", "value")
     if k_max == 1:

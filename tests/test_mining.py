@@ -1,3 +1,5 @@
+import itertools
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -130,6 +132,24 @@ def test_all_conclusions_match_single_ones(spark, sf):
     assert r.recall == 1.0 or r.n_common == r.n_truth
 
 
+@pytest.mark.parametrize("k_max", [1, 2])
+def test_all_conclusions_that_never_meet(spark, k_max):
+    """Every conclusion, and a list of more than 1000, against sets: pairs without a common basket, too."""
+    held = [{"a", "p"}, {"a", "q"}, {"a", "p"}, {"b", "q"}, {"b", "p"}, {"b", "q"}, {"a"}, {"b", "r"}, {"r", "p"}, {"a", "q", "p"}]
+    b = Baskets.of(spark.createDataFrame([(k, sorted(s)) for k, s in enumerate(held)], "tid long, items array<string>"))
+    names, n, tau, truth = sorted(set().union(*held)), len(held), 1.0, {}
+    for c in names:
+        for size in range(1, k_max + 1):
+            for items in itertools.combinations([i for i in names if i != c], size):
+                m, x, y = (sum(s <= h for h in held) for s in ({c}, set(items), {c, *items}))
+                if 0 < x < n and (v := n * (n * y - m * x) ** 2 / (x * (n - x) * m * (n - m))) >= tau:
+                    truth[c, items] = (y, round(v, 9))
+    assert any(y == 0 for y, _ in truth.values())
+    for asked in (None, [*names, *(f"none{k}" for k in range(1000))]):
+        got = conclusions.mine_all_conclusions(b, tau=tau, conclusions=asked, k_max=k_max).collect()
+        assert len(got) == len(truth) and {(r.conclusion, tuple(r["items"])): (r.y, round(r.value, 9)) for r in got} == truth
+
+
 def test_planted_rule_is_recovered(spark):
     b, truth = synth.generate_planted(spark, synth.SyntheticSpec(n_tx=1500, n_items=1000, n_patterns=300))
     best = engine.mine_top(b, k_max=None).rules.collect()
