@@ -2,7 +2,10 @@
 
 Each measure of a text (share of symbols, repeated words, repeated lines, capitals,
 mean word length) is compared with a fence that its own (lang, source) group gives:
-upper quartile + ``reach`` * interquartile range + a small slack. The quartiles come
+upper quartile + ``reach`` * spread + a small slack, where the spread is the wider of the
+interquartile range and the way from the median to the ``TAIL`` quantile, as most texts
+have no symbol or repetition at all, and the slack is what one accident makes in a text of
+the least length that passes the base rule. The quantiles come
 from mergeable logarithmic-bucket quantile sketches, kept as plain (group, measure,
 bucket, count) rows: merging is adding counts, so partial sketches combine before the
 shuffle, a hot source costs one row per bucket and task, and the result doesn't depend
@@ -32,8 +35,11 @@ MIN_WORDS = 50
 SYMBOLS = "#*$%&|<>"
 #: relative width of a sketch bucket, and the value below which everything is bucket 0
 GAMMA, FLOOR = 1.02, 1e-3
-#: measure -> slack added to its fence, so that groups without spread don't reject a stray symbol
-MEASURES = {"symbol_share": 0.10, "repeat_share": 0.35, "dup_line_share": 0.40, "upper_share": 0.40, "word_length": 6.0}
+#: measure -> slack added to its fence, the work of one accident: a symbol, a repeated window of three words,
+#: a repeated line of five, a word of capitals, a word of 30 characters
+MEASURES = {"symbol_share": 1 / MIN_WORDS, "repeat_share": 6 / MIN_WORDS, "dup_line_share": 1 / 5, "upper_share": 1 / MIN_WORDS, "word_length": 25 / MIN_WORDS}
+#: above the quartile, but below any share of junk that a group is thought to have
+TAIL = 0.85
 REACH = 3.0
 MIN_GROUP = 50
 
@@ -153,8 +159,8 @@ def fences(sketch: DataFrame, *groups: str, reach: float = REACH) -> DataFrame:
     slack = F.element_at(F.create_map(*(F.lit(x) for kv in MEASURES.items() for x in kv)), F.col("measure"))
     return (
         run.groupBy(*groups, "measure")
-        .agg(quantile(0.25).alias("q1"), quantile(0.5).alias("q2"), quantile(0.75).alias("q3"), F.max("total").alias("n_texts"))
-        .withColumn("fence", F.col("q3") + reach * (F.col("q3") - F.col("q1")) + slack)
+        .agg(quantile(0.25).alias("q1"), quantile(0.5).alias("q2"), quantile(0.75).alias("q3"), quantile(TAIL).alias("tail"), F.max("total").alias("n_texts"))
+        .withColumn("fence", F.col("q3") + reach * F.greatest(F.col("q3") - F.col("q1"), F.col("tail") - F.col("q2")) + slack)
     )
 
 
@@ -194,6 +200,13 @@ def judge(docs: DataFrame, reach: float = REACH, min_group: int = MIN_GROUP) ->
     )
 
 
+def rejections(judged: DataFrame) -> DataFrame:
+    """measure, n_texts: of the texts past the base rule, how many break the fence of each measure."""
+    names = judged.sparkSession.createDataFrame([(m,) for m in MEASURES], "measure string")
+    found = judged.filter(~F.col("base_failed")).select(F.explode("broken").alias("measure")).groupBy("measure").agg(F.count(F.lit(1)).alias("n_texts"))
+    return names.join(found, "measure", "left").select("measure", F.coalesce("n_texts", F.lit(0)).alias("n_texts"))
+
+
 def keep_good(docs: DataFrame, **options) -> DataFrame:
     """The rows of ``docs`` that pass, with all their columns.
 

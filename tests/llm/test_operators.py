@@ -295,6 +295,29 @@ def test_sketches_merge(spark):
         assert got == pytest.approx(sorted(values)[int(q * 3000)], rel=0.03)
 
 
+def test_quality_fences_follow_the_group(spark):
+    """Every measure has texts that it alone rejects, beside a group without them; a stray accident stays."""
+    rng = random.Random(4)
+    words = ["".join(rng.choice("abcdefghijkl") for _ in range(rng.randint(4, 6))) for _ in range(5000)]
+    prose = lambda n=60: "\n".join(" ".join(rng.choice(words) for _ in range(n // 6)) for _ in range(6))
+    lines = prose(120).split("\n")
+    phrase = " ".join(rng.choice(words) for _ in range(20))
+    odd = {
+        "symbol_share": prose().replace(" ", "# ", 3),
+        "repeat_share": f"{phrase} {prose(66)} {phrase}",
+        "dup_line_share": "\n".join(["one", "two", "three", *(lines * 1), "one", "two", "three"]),
+        "upper_share": " ".join(w.upper() if k % 8 == 0 else w for k, w in enumerate(prose().split(" "))),
+        "word_length": " ".join(w + "mnop" for w in prose().split()),
+    }
+    stray = prose().replace(" ", "# ", 1)
+    data = [(k, prose(), "en", "a") for k in range(150)] + [(1000 + k, x, "en", "a") for k, x in enumerate(odd.values())] + [(2000, stray, "en", "a")]
+    judged = quality_rules.judge(spark.createDataFrame(data, "doc_id long, text string, lang string, source string"))
+    got = {r.doc_id: list(r.broken) for r in judged.collect()}
+    assert {m: got[1000 + k] for k, m in enumerate(odd)} == {m: [m] for m in odd}
+    assert got[2000] == [] and not any(got[k] for k in range(150))
+    assert {r.measure: r.n_texts for r in quality_rules.rejections(judged).collect()} == dict.fromkeys(odd, 1)
+
+
 def test_html_extraction(spark):
     page = """<html><head><title>t</title></head><body><header><h1>Site</h1></header><div id="cookie-notice">We use cookies</div><div class="post-content"><h2>Head &amp; line</h2>
     <p>First <i>para</i>\n graph &eacute;<br>next</p><script>x="</p>"</script><ul><li>one<li>two</ul><form>Search</form><div class=ad>Buy</div><p>Last</div><div id="comments"><p>nice</p></div><footer>foot</footer>"""
