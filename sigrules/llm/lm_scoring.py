@@ -41,8 +41,8 @@ ROUNDS = 2
 MIN_BACKOFF = 1e-4
 #: pieces longer than this are not used as arcs of a word
 MAX_PIECE = 16
-#: words longer than this are cut into parts of this length, so that one word's work is bounded
-MAX_WORD = 400
+#: arcs of words longer than this are not kept, but made again for the backward pass
+KEPT_ARCS = 400
 LOG10 = math.log(10.0)
 _MARK = "▁"
 
@@ -102,39 +102,39 @@ class Lattice:
         self.scores, self.byte_score = scores, byte_score
         self.longest = min(MAX_PIECE, max(map(len, scores), default=1))
 
+    def into(self, word: str, stop: int) -> list[tuple[int, float, str]]:
+        """The arcs that end at ``stop``."""
+        get, into = self.scores.get, []
+        for start in range(max(0, stop - self.longest), stop):
+            score = get(word[start:stop])
+            if score is not None:
+                into.append((start, score, word[start:stop]))
+        if not into or into[-1][0] != stop - 1:  # no piece for this character: its bytes
+            into.append((stop - 1, self.byte_score * len(word[stop - 1].encode()), ""))
+        return into
+
     def forward(self, word: str) -> tuple[list[float], list[list[tuple[int, float, str]]]]:
-        """Log mass of every prefix, and the arcs that end there: (start, score, piece)."""
-        get, longest, n, exp, log = self.scores.get, self.longest, len(word), math.exp, math.log
+        """Log mass of every prefix, and, but for long words, the arcs that end there: (start, score, piece)."""
+        n, exp, log = len(word), math.exp, math.log
         alpha = [0.0] + [-math.inf] * n
         arcs: list[list[tuple[int, float, str]]] = [[]]
         for stop in range(1, n + 1):
-            into = []
-            for start in range(max(0, stop - longest), stop):
-                score = get(word[start:stop])
-                if score is not None:
-                    into.append((start, score, word[start:stop]))
-            if not into or into[-1][0] != stop - 1:  # no piece for this character: its bytes
-                into.append((stop - 1, self.byte_score * len(word[stop - 1].encode()), ""))
+            into = self.into(word, stop)
             if len(into) == 1:
                 alpha[stop] = alpha[into[0][0]] + into[0][1]
             else:
                 masses = [alpha[a] + s for a, s, _ in into]
                 top = max(masses)
                 alpha[stop] = top + log(sum([exp(m - top) for m in masses]))
-            arcs.append(into)
+            if n <= KEPT_ARCS:
+                arcs.append(into)
         return alpha, arcs
 
     def log_mass(self, word: str) -> float:
-        if len(word) > MAX_WORD:
-            return sum(self.log_mass(word[k : k + MAX_WORD]) for k in range(0, len(word), MAX_WORD))
         return self.forward(word)[0][-1]
 
     def expected(self, word: str, weight: float, into: dict[str, float]) -> None:
         """Add the expected number of uses of every piece in ``weight`` occurrences of a word."""
-        if len(word) > MAX_WORD:
-            for k in range(0, len(word), MAX_WORD):
-                self.expected(word[k : k + MAX_WORD], weight, into)
-            return
         alpha, arcs = self.forward(word)
         beta = [-math.inf] * len(alpha)
         beta[-1] = 0.0
@@ -142,7 +142,7 @@ class Lattice:
             after = beta[stop]
             if after == -math.inf:
                 continue
-            for start, score, piece in arcs[stop]:
+            for start, score, piece in arcs[stop] if len(arcs) > stop else self.into(word, stop):
                 mass = score + after
                 use = math.exp(alpha[start] + mass - alpha[-1]) * weight
                 into[piece] = into.get(piece, 0.0) + use

@@ -411,6 +411,17 @@ def test_lattice_sums_all_segmentations():
     assert math.exp(lattice.log_mass("é")) == pytest.approx(1e-6)
 
 
+def test_lattice_has_no_cut_in_long_words():
+    """Pieces across any place of a long word count: only "ab" and bytes, so the mass is known."""
+    lattice = lm_scoring.Lattice({"ab": math.log(0.5)}, math.log(1e-3))
+    word = "x" + "ab" * 1000
+    one = math.log(0.5 + 1e-6)  # a pair is its piece or two bytes
+    assert lattice.log_mass(word) == pytest.approx(math.log(1e-3) + 1000 * one, rel=1e-12)
+    uses = {}
+    lattice.expected(word, 1.0, uses)
+    assert uses["ab"] == pytest.approx(1000 * 0.5 / (0.5 + 1e-6)) and 2 * uses["ab"] + uses[""] == pytest.approx(len(word))
+
+
 def test_secret_scan(odd, none):
     assign = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.I | re.A)
 
