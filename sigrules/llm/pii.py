@@ -10,11 +10,18 @@ valid value of the same format: a keyed Feistel network permutes the value's dom
 over pairs of numbers below A and B with A * B the size of the domain, so it is one to
 one and needs no table. PRF is SHA-256 under the key and the kind. Equal values get
 equal pseudonyms in every document and spelling, and whoever has the key can restore
-them (``invert=True``). Separators, country codes, the leading digit of a card and the
-top-level domain of an address stay; check digits are made anew.
+them with their spelling (``invert=True``). Separators, country codes, the leading digit of
+a card and the top-level domain of an address stay; check digits are made anew.
+
+A date moves among those whose day and month have as many digits when written short, and
+whose day is as clearly no month, so that every spelling can be read back: 9.3.1999 never
+becomes a date that hides whether it was padded, and 02/28/2021, which only the month-first
+reading makes a date, stays month-first. Dates that both readings allow are day-first.
 
 A text is cut at the matches of one pattern, each match is replaced, and the parts are
-joined: no row leaves its task and no Python runs.
+joined: no row leaves its task and no Python runs. Every repeat in the patterns is bounded,
+so that neither the matcher's stack nor its time grows with a long run of characters; of a
+mailbox name beyond 64 characters, which no address has, the end counts.
 
 Defined results: a null text stays null and has no matches; values that fail their
 validation stay as they are; rows are handled each for itself, in every number.
@@ -33,7 +40,7 @@ ROUNDS = 8
 
 #: The formats looked for, in the order in which they are tried at a place.
 FORMATS = {
-    "email": r"[A-Za-z0-9][A-Za-z0-9._%+-]*@(?:[A-Za-z0-9-]+\.)+[A-Za-z]{2,24}",
+    "email": r"[A-Za-z0-9][A-Za-z0-9._%+-]{0,63}+@(?:[A-Za-z0-9-]{1,63}+\.){1,20}[A-Za-z]{2,24}",
     "iban": r"[A-Z]{2}[0-9]{2}(?: ?[0-9]{4}){2,7}(?: ?[0-9]{1,3})?(?![0-9A-Za-z])",
     "ssn": r"[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])",
     "date": r"(?:(?:19|20)[0-9]{2}-[0-9]{2}-[0-9]{2}|[0-9]{1,2}[./][0-9]{1,2}[./](?:19|20)[0-9]{2})(?![0-9./-][0-9])(?![0-9])",
@@ -47,8 +54,11 @@ PATTERN = r"(?<![0-9A-Za-z_])(?<![0-9][.-])(?:" + "|".join(FORMATS.values()) + "
 #: what every match holds: texts without it are passed through
 SIGN = r"@|[0-9][0-9 ().-]{5,}[0-9]|[0-9][./-][0-9]"
 
-_DAYS = (17, 4297)  # 1900-01-01 to 2099-12-31: 73,049 days
-_EPOCH = "1900-01-01"
+#: The days of each month but for 29 February, and the years that dates have.
+MONTH_DAYS = (31, 28, 31, 30, 31, 30, 31, 31, 30, 31, 30, 31)
+FIRST_YEAR, YEARS = 1900, 200
+#: first and last day and month of the cells within which dates move
+_CELLS = [(d, m) for d in ((1, 9), (10, 12), (13, 31)) for m in ((1, 9), (10, 12))]
 
 
 def _prf(key: str, kind: str, *parts: Column) -> Column:
@@ -190,29 +200,79 @@ def _ip(m: Column, key: str, invert: bool) -> Column:
     return _let(new, lambda p: F.concat_ws(".", *(x.cast("long").cast("string") for k in "ab" for x in (F.floor(p[k] / 256), p[k] % 256))))
 
 
-def _as_date(m: Column) -> Column:
-    part = lambda k: F.lpad(F.element_at(F.split(m, "[./-]"), k), 4 if k == 3 else 2, "0")
-    iso = F.when(m.rlike("^[0-9]{4}-"), m).otherwise(F.concat_ws("-", part(3), part(2), part(1)))
-    return F.try_to_date(iso, "yyyy-MM-dd") if hasattr(F, "try_to_date") else iso.try_cast("date")
+def _date_parts(m: Column) -> Column:
+    """Numbers of year, month and day, and whether the month stands first."""
+    part = lambda k: F.element_at(F.split(m, "[./-]"), k).try_cast("int")
+    iso = m.rlike("^[0-9]{4}-")
+    turned = ~iso & m.contains("/") & (part(1) <= 12) & (part(2) > 12)
+    year, month = F.when(iso, part(1)).otherwise(part(3)), F.when(iso | ~turned, part(2)).otherwise(part(1))
+    day = F.when(iso, part(3)).when(turned, part(2)).otherwise(part(1))
+    return F.struct(year.alias("y"), month.alias("m"), day.alias("d"), turned.alias("turned"))
+
+
+def _leap(y: Column) -> Column:
+    return ((y % 4 == 0) & (y % 100 != 0)) | (y % 400 == 0)
+
+
+def _last_day(y: Column, m: Column) -> Column:
+    return F.element_at(F.array(*map(F.lit, MONTH_DAYS)), m) + F.when((m == 2) & _leap(y), 1).otherwise(0)
 
 
 def _date_valid(m: Column) -> Column:
-    return _as_date(m).isNotNull() & ~(m.contains(".") & m.contains("/"))
+    known = lambda p: p["m"].between(1, 12) & (p["d"] >= 1) & (p["d"] <= _last_day(p["y"], F.greatest(F.lit(1), F.least(F.lit(12), p["m"]))))
+    return _let(_date_parts(m), known) & ~(m.contains(".") & m.contains("/"))
+
+
+def _cell(p: Column, first: tuple[int, int], months: tuple[int, int], key: str, invert: bool) -> Column:
+    """struct(y, m, d) of a date of one cell, moved within it."""
+    widths = [max(0, min(first[1], MONTH_DAYS[m - 1]) - first[0] + 1) for m in range(months[0], months[1] + 1)]
+    before = [sum(widths[:k]) for k in range(len(widths))]
+    at = F.element_at(F.array(*map(F.lit, before)), p["m"] - months[0] + 1) + p["d"] - first[0]
+    new = permute(p["y"] - FIRST_YEAR, at, F.lit(YEARS), F.lit(sum(widths)), key, f"date{first[0]}-{months[0]}", invert)
+
+    def back(q: Column) -> Column:
+        k = F.size(F.filter(F.array(*map(F.lit, before)), lambda b: b <= q["b"]))
+        day = q["b"] - F.element_at(F.array(*map(F.lit, before)), k) + first[0]
+        return F.struct((q["a"] + FIRST_YEAR).cast("int").alias("y"), (k + months[0] - 1).cast("int").alias("m"), day.cast("int").alias("d"))
+
+    return _let(new, back)
+
+
+def _leap_day(p: Column, key: str, invert: bool) -> Column:
+    """29 February, moved among the leap years: 1904 to 2096, for 1900 and 2100 have none."""
+    new = permute(F.lit(0), F.floor((p["y"] - 1904) / 4), F.lit(1), F.lit(49), key, "leap day", invert)
+    return _let(new, lambda q: F.struct((1904 + 4 * q["b"]).cast("int").alias("y"), F.lit(2).alias("m"), F.lit(29).alias("d")))
 
 
 def _date(m: Column, key: str, invert: bool) -> Column:
-    """Day, month and year keep their order and separators; one-digit days and months stay as short as they can."""
-    day = F.datediff(_as_date(m), F.lit(_EPOCH).cast("date"))
-    new = permute(F.floor(day / _DAYS[1]), day % _DAYS[1], F.lit(_DAYS[0]), F.lit(_DAYS[1]), key, "date", invert)
-    moved = F.date_add(F.lit(_EPOCH).cast("date"), _let(new, lambda p: p["a"] * _DAYS[1] + p["b"]).cast("int"))
-
-    def spelt(d: Column) -> Column:
-        sep = F.regexp_extract(m, "[./]", 0)
-        padded = m.rlike("^[0-9]{2}[./][0-9]{2}")
-        number = lambda x: F.when(padded, _pad(x, 2)).otherwise(x.cast("string"))
-        return F.when(m.rlike("^[0-9]{4}-"), F.date_format(d, "yyyy-MM-dd")).otherwise(F.concat(number(F.dayofmonth(d)), sep, number(F.month(d)), sep, F.year(d).cast("string")))
-
-    return _let(moved, spelt)
+    """Day, month and year keep their order, separators and numbers of digits."""
+
+    def moved(p: Column) -> Column:
+        out = F.when((p["m"] == 2) & (p["d"] == 29), _leap_day(p, key, invert))
+        for days, months in _CELLS:
+            out = out.when(p["d"].between(*days) & p["m"].between(*months), _cell(p, days, months, key, invert))
+        return out
+
+    def spelt(p: Column) -> Column:
+        sep = F.regexp_extract(m, "[./-]", 0)
+        size = lambda k: F.length(F.element_at(F.split(m, "[./-]"), k))
+        iso = m.rlike("^[0-9]{4}-")
+        turned = _date_parts(m)["turned"]
+
+        def put(q: Column) -> Column:
+            one, two = F.when(turned, q["m"]).otherwise(q["d"]), F.when(turned, q["d"]).otherwise(q["m"])
+            short = F.concat_ws("", _wide(one, size(1)), sep, _wide(two, size(2)), sep, q["y"].cast("string"))
+            return F.when(iso, F.concat_ws("-", q["y"].cast("string"), _pad(q["m"], 2), _pad(q["d"], 2))).otherwise(short)
+
+        return _let(moved(p), put)
+
+    return _let(_date_parts(m), spelt)
+
+
+def _wide(number: Column, width: Column) -> Column:
+    """At least ``width`` digits: a short spelling stays short, as numbers keep their size."""
+    text = number.cast("string")
+    return F.when(F.length(text) < width, F.lpad(text, width, F.lit("0"))).otherwise(text)
 
 
 def _phone_valid(m: Column) -> Column:
