@@ -9,62 +9,70 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from sigrules.functions import bounds
 from sigrules.functions import measures as ms
-from sigrules.operators import counting
+from sigrules.operators import counting, lattice
 from sigrules.operators.baskets import Baskets, encode
 from sigrules.operators.engine import as_rules
 from sigrules.plans.storage import materialize
 
 
-def mine_best_first(baskets: Baskets, measure: str = "chi2", n_best: int = 1, batch: int = 64, k_max: int = 4, max_rounds: int = 200) -> tuple[DataFrame, dict]:
-    """Expand the open itemsets with the largest bounds first, ``batch`` of them in one job a round.
+def mine_best_first(baskets: Baskets, measure: str = "chi2", n_best: int = 1, batch: int = 64, k_max: int = 4) -> tuple[DataFrame, dict]:
+    """Expand the open itemsets with the largest bounds first, ``batch`` of them in one job a round, until none can count.
 
-    An itemset is extended by items after its last one, so each is met once. The heap on the
-    driver holds open nodes only: itemsets, not transactions.
+    An itemset is extended by items after its last one, so each is met once; what stands
+    beside the nodes in their transactions is counted, so no candidates are made. Only the
+    n best and the itemsets whose bounds reach the n-th best value come to the driver: the
+    heap of open nodes, which every best-first search keeps. An empty table gives no rule.
     """
     enc = encode(baskets)
     n, m, scalar = enc.n, enc.m, ms.MEASURES[measure].scalar
-    bound = lambda x, y: max(scalar(n, m, y, y), scalar(n, m, x - y, 0))
     spark = enc.long.sparkSession
+    x, y = F.col("x"), F.col("y")
     best: list[tuple[float, tuple, int, int]] = []
     open_: list[tuple[float, tuple]] = []
-    counted = 0
-    for r in counting.level_one(enc.long).collect():
-        counted += 1
-        ids = tuple(r["ids"])
-        heapq.heappush(best, (scalar(n, m, r["x"], r["y"]), ids, r["x"], r["y"]))
-        open_.append((-bound(r["x"], r["y"]), ids))
-        if len(best) > n_best:
-            heapq.heappop(best)
-    items = sorted(i[1][0] for i in open_)
-    heapq.heapify(open_)
+    seen = 0
+
+    def take(level: DataFrame, extendable: bool) -> None:
+        nonlocal seen
+        level = materialize(level.withColumn("value", ms.MEASURES[measure].value(n, m, x, y)), "best-first")
+        seen += level.count()
+        for r in level.orderBy(F.desc("value"), F.concat_ws(",", F.col("ids").cast("array<string>"))).limit(n_best).collect():
+            heapq.heappush(best, (scalar(n, m, r["x"], r["y"]), tuple(r["ids"]), r["x"], r["y"]))
+            if len(best) > n_best:
+                heapq.heappop(best)
+        if extendable:
+            floor = best[0][0] if len(best) == n_best else 0.0
+            kept = level.filter(lattice.promising(bounds.count_thresholds(measure, n, m, floor), False))
+            for r in kept.toLocalIterator():
+                heapq.heappush(open_, (-max(scalar(n, m, r["y"], r["y"]), scalar(n, m, r["x"] - r["y"], 0)), tuple(r["ids"])))
+
+    def due() -> bool:
+        return bool(open_) and (len(best) < n_best or -open_[0][0] >= best[0][0])
+
+    singles = materialize(counting.level_one(enc.long).select("ids", "x", "y"), "best-first-items")
+    take(singles, k_max > 1)
     rounds = 0
-    while open_ and rounds < max_rounds and (len(best) < n_best or -open_[0][0] >= best[0][0]):
+    while due():
         rounds += 1
         nodes = []
-        while open_ and len(nodes) < batch and (len(best) < n_best or -open_[0][0] >= best[0][0]):
+        while due() and len(nodes) < batch:
             nodes.append(heapq.heappop(open_)[1])
+        by_size: dict[int, list] = {}
+        for ids in nodes:
+            by_size.setdefault(len(ids), []).append(ids)
         # an extension can only count if its last item's own bound does
-        kids = [(*ids, i) for ids in nodes if len(ids) < k_max for i in items if i > ids[-1]]
-        if not kids:
-            continue
-        table = spark.createDataFrame([(list(k),) for k in kids], "ids array<long>")
-        flat = table.select("ids", F.size("ids").alias("k"), F.explode("ids").alias("sid"))
-        met = enc.long.join(counting.small(flat, len(kids) * k_max), "sid").groupBy("ids", "k", "tid", "w", "c").agg(F.count(F.lit(1)).alias("have")).filter("have = k")
-        for r in met.groupBy("ids").agg(*counting.sums()).collect():
-            counted += 1
-            ids = tuple(r["ids"])
-            entry = (scalar(n, m, r["x"], r["y"]), ids, r["x"], r["y"])
-            if len(best) < n_best:
-                heapq.heappush(best, entry)
-            elif entry[0] > best[0][0]:
-                heapq.heapreplace(best, entry)
-            u = bound(r["x"], r["y"])
-            if u >= best[0][0]:
-                heapq.heappush(open_, (-u, ids))
+        floor = best[0][0] if len(best) == n_best else 0.0
+        last = singles.filter(lattice.promising(bounds.count_thresholds(measure, n, m, floor), False)).select(F.col("ids")[0].alias("sid"))
+        for size, own in sorted(by_size.items()):
+            flat = F.broadcast(spark.createDataFrame([(list(ids), i) for ids in own for i in ids], "node array<long>, sid long"))  # batch * k_max rows
+            held = enc.long.join(flat, "sid").groupBy("node", "tid").agg(F.count(F.lit(1)).alias("have")).filter(F.col("have") == size)
+            beside = held.join(enc.long, "tid").filter(F.col("sid") > F.element_at("node", -1)).join(last, "sid", "left_semi")
+            kids = beside.groupBy("node", "sid").agg(*counting.sums()).select(F.concat("node", F.array("sid")).alias("ids"), "x", "y")
+            take(kids, size + 1 < k_max)
     rows = [(list(ids), x, y, value) for value, ids, x, y in best]
     level = spark.createDataFrame(rows, "ids array<long>, x long, y long, value double")
-    return as_rules(level, enc, measure), {"rounds": rounds, "nodes_counted": counted, "open_left": len(open_)}
+    return as_rules(level, enc, measure), {"rounds": rounds, "nodes_counted": seen, "open_left": len(open_)}
 
 
 def border(points: DataFrame) -> DataFrame:

@@ -9,6 +9,8 @@ is at least another. These integers are what the search filters by.
 
 from __future__ import annotations
 
+from collections.abc import Sequence
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -48,22 +50,30 @@ def count_thresholds(measure: str, n: int, m: int, tau: float) -> tuple[int, int
     return least(m, lambda y: scalar(n, m, y, y) >= floor), least(n - m, lambda k: scalar(n, m, k, 0) >= floor)
 
 
-def variance_bound_exact(rows: DataFrame, key: str = "itemset_id", nu: str = "nu", n: ColumnLike = 0, total: ColumnLike = 0.0, weight: Column | None = None) -> DataFrame:
+def variance_bound_exact(rows: DataFrame, key: str = "itemset_id", nu: str = "nu", n: ColumnLike = 0, total: ColumnLike = 0.0, weight: Column | None = None, cuts: Sequence[float] = ()) -> DataFrame:
     """key, x, y, bound: the most interclass variance that any subset of each key's rows reaches.
 
     The best subset is a prefix or suffix of the rows in the order of nu. Rows with equal
     nu are added up first, so a cut never parts them, and one sort per key serves all cuts.
+    ``cuts`` (ascending values of nu) deal a frequent key over len(cuts) + 1 sorts: sums up
+    to each part come from the parts' totals, and prefixes are formed within a part only.
     """
     weight = F.lit(1).cast("long") if weight is None else weight
-    points = rows.groupBy(key, nu).agg(F.sum(weight).alias("c"), F.sum(weight * F.col(nu)).alias("s"))
-    before = W.partitionBy(key).orderBy(nu).rowsBetween(W.unboundedPreceding, -1)
+    part = F.lit(0)
+    for k, cut_at in enumerate(cuts, 1):
+        part = F.when(F.col(nu) >= cut_at, k).otherwise(part)
+    points = rows.groupBy(key, F.col(nu).alias("nu_")).agg(F.sum(weight).alias("c"), F.sum(weight * F.col(nu)).alias("s")).withColumnRenamed("nu_", nu).withColumn("part_", part)
+    parts = points.groupBy(key, "part_").agg(F.sum("c").alias("c"), F.sum("s").alias("s"))
+    earlier = W.partitionBy(key).orderBy("part_").rowsBetween(W.unboundedPreceding, -1)  # len(cuts) + 1 rows at most
     whole = W.partitionBy(key)
-    cut = points.select(
+    base = parts.select(key, "part_", F.coalesce(F.sum("c").over(earlier), F.lit(0)).alias("c0"), F.coalesce(F.sum("s").over(earlier), F.lit(0.0)).alias("s0"), F.sum("c").over(whole).alias("x"), F.sum("s").over(whole).alias("y"))
+    before = W.partitionBy(key, "part_").orderBy(nu).rowsBetween(W.unboundedPreceding, -1)
+    cut = points.join(base, [key, "part_"]).select(
         key,
-        F.coalesce(F.sum("c").over(before), F.lit(0)).alias("cp"),
-        F.coalesce(F.sum("s").over(before), F.lit(0.0)).alias("sp"),
-        F.sum("c").over(whole).alias("x"),
-        F.sum("s").over(whole).alias("y"),
+        (F.col("c0") + F.coalesce(F.sum("c").over(before), F.lit(0))).alias("cp"),
+        (F.col("s0") + F.coalesce(F.sum("s").over(before), F.lit(0.0))).alias("sp"),
+        "x",
+        "y",
     )
     best = F.greatest(interclass_variance(n, total, F.col("cp"), F.col("sp")), interclass_variance(n, total, F.col("x") - F.col("cp"), F.col("y") - F.col("sp")))
     return cut.groupBy(key).agg(F.first("x").alias("x"), F.first("y").alias("y"), F.max(best).alias("bound"))

@@ -45,6 +45,14 @@ class Baskets:
             rows = rows.withColumn("items", F.filter("items", lambda i: i.rlike(pattern)))
         return replace(self, rows=rows)
 
+    def numbered(self) -> DataFrame:
+        """The rows, each with a tid of its own: the given ones may repeat, be null or be no numbers.
+
+        Numbers run on within a partition, so bitmaps stay dense. They hold for one run of
+        the plan only, hence the result has to be written before it is used twice.
+        """
+        return self.rows.withColumn("tid", F.monotonically_increasing_id())
+
     def collapsed(self) -> Baskets:
         """Equal baskets as one row with their number: the condensed form of a sparse table."""
         rows = self.rows.withColumn("items", F.array_sort("items")).groupBy("items", "c").agg(F.sum("w").alias("w"))
@@ -68,13 +76,16 @@ class Encoded:
 def encode(baskets: Baskets, check: bool = True) -> Encoded:
     """Scan once: constants from the rows (also those without items), items as hashes of their names.
 
+    Every row is a transaction of its own, also where tids repeat or are null; null items
+    and repeated ones within a row are no items, an empty or null basket counts in n alone.
+
     Ids need no global order and so no single task; that no two names share an id is checked.
     """
     total = baskets.rows.agg(F.sum("w").alias("n"), F.sum(F.col("w") * F.col("c")).alias("m")).first()
     n, m = total["n"] or 0, total["m"] or 0
     if check and (m == 0 or m == n):
         raise ConclusionDegenerateError(f"{m} of {n} transactions hold {baskets.conclusion or 'the conclusion'}")
-    flat = baskets.rows.select("tid", "w", "c", F.explode("items").alias("item"))
+    flat = baskets.numbered().select("tid", "w", "c", F.explode("items").alias("item"))
     long = materialize(flat.select("tid", F.xxhash64("item").alias("sid"), "w", "c", "item"), "baskets")
     names = materialize(long.select("sid", "item").distinct(), "items")
     if names.groupBy("sid").count().filter("count > 1").take(1):

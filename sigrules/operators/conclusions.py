@@ -20,7 +20,7 @@ def mine_all_conclusions(baskets: Baskets, measure: str = "chi2", tau: float = 3
     if k_max not in (1, 2):
         raise ValueError("assumptions of one or two items")
     n = baskets.rows.agg(F.sum("w").alias("n")).first()["n"] or 0
-    long = materialize(baskets.rows.select("tid", "w", F.explode("items").alias("item")), "all-conclusions")
+    long = materialize(baskets.numbered().select("tid", "w", F.explode("items").alias("item")), "all-conclusions")
     sizes = materialize(long.groupBy("item").agg(F.sum("w").alias("x")), "item-counts")
     wanted = sizes if conclusions is None else sizes.filter(F.col("item").isin(conclusions))
     wanted = wanted.filter((F.col("x") > 0) & (F.col("x") < n)).select(F.col("item").alias("conclusion"), F.col("x").alias("m"))

@@ -3,7 +3,7 @@
 ``occurrence`` joins what stands in a transaction with its candidates; good for many items
 and sparse baskets. ``combinations`` (pairs only) makes the pairs that occur and never the
 candidates. ``bitmap`` intersects one bitmap per item and 32,768 transactions; good for few
-items in dense baskets of weight one. ``trie`` sends few candidates to every task.
+items in dense baskets. ``trie`` sends candidates to every task, a bounded block in each scan.
 """
 
 from __future__ import annotations
@@ -15,6 +15,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from sigrules.plans.storage import materialize
+
 BROADCAST_ROWS = 200_000
 
 
@@ -65,27 +67,49 @@ def bitmaps(long: DataFrame) -> DataFrame:
     return long.groupBy("sid", F.bitmap_bucket_number(tid).alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(tid)).alias("bits"))
 
 
-def by_bitmap(maps: DataFrame, conclusion: DataFrame, candidates: DataFrame, n_candidates: int) -> DataFrame:
-    """maps: ``bitmaps`` of the items; conclusion: (bucket, cbits); transactions must have weight one."""
+def planes(long: DataFrame) -> DataFrame:
+    """bucket, share, c, pbits: the transactions with each binary digit of the weight, with and without the conclusion."""
+    digits = F.filter(F.sequence(F.lit(0), F.lit(62)), lambda d: F.call_function("shiftright", F.col("w"), d).bitwiseAND(F.lit(1)) == 1)
+    held = long.select("tid", "w", "c").distinct().select("tid", "c", F.explode(digits).alias("digit")).withColumn("share", F.call_function("shiftleft", F.lit(1).cast("long"), F.col("digit")))
+    tid = F.col("tid")
+    return held.groupBy(F.bitmap_bucket_number(tid).alias("bucket"), "share", "c").agg(F.bitmap_construct_agg(F.bitmap_bit_position(tid)).alias("pbits"))
+
+
+def by_bitmap(maps: DataFrame, weights: DataFrame, candidates: DataFrame, n_candidates: int) -> DataFrame:
+    """maps: ``bitmaps`` of the items; weights: ``planes`` of the transactions."""
     flat = candidates.select("ids", F.size("ids").alias("k"), F.explode("ids").alias("sid"))
     met = maps.join(small(flat, n_candidates * 4), "sid").groupBy("ids", "k", "bucket").agg(F.bitmap_and_agg("bits").alias("bits"), F.count(F.lit(1)).alias("have")).filter("have = k")
-    both = met.join(conclusion, "bucket", "left")
-    pair = F.array("bits", "cbits")
-    with_c = both.select("ids", "bucket", F.bitmap_count("bits").alias("x"), F.explode(pair).alias("b"))
-    counted = with_c.groupBy("ids", "bucket").agg(F.first("x").alias("x"), F.bitmap_count(F.bitmap_and_agg("b")).alias("y"), F.count("b").alias("sides"))
-    return counted.groupBy("ids").agg(F.sum("x").alias("x"), F.sum(F.when(F.col("sides") == 2, F.col("y")).otherwise(0)).alias("y"))
+    both = met.join(weights, "bucket").select("ids", "bucket", "share", "c", F.explode(F.array("bits", "pbits")).alias("b"))
+    counted = both.groupBy("ids", "bucket", "share", "c").agg(F.bitmap_count(F.bitmap_and_agg("b")).alias("n"))
+    each = F.col("n") * F.col("share")
+    return counted.groupBy("ids").agg(F.sum(each).alias("x"), F.sum(each * F.col("c")).alias("y"))
 
 
 def by_trie(long: DataFrame, candidates: DataFrame, n_candidates: int) -> DataFrame:
-    """Candidates go to every task as a prefix tree; tasks send one sum for each that they met."""
-    if n_candidates > BROADCAST_ROWS:
-        raise ValueError("too many candidates for a prefix tree in every task")
-    found = [tuple(sorted(r["ids"])) for r in candidates.select("ids").collect()]
+    """Candidates go to every task as a prefix tree; tasks send one sum for each that they met.
+
+    More than BROADCAST_ROWS candidates are dealt into blocks by their hash, a scan for each.
+    """
+    blocks = max(1, -(-n_candidates // BROADCAST_ROWS))
+    baskets = long.groupBy("tid", "w", "c").agg(F.collect_list("sid").alias("s"))
+    if blocks > 1:
+        baskets = materialize(baskets, "trie-baskets")
+    out = None
+    for block in range(blocks):
+        own = candidates.select("ids").filter(F.pmod(F.xxhash64("ids"), F.lit(blocks)) == block)
+        counted = _trie_scan(baskets, own)
+        if blocks > 1:
+            counted = materialize(counted, "trie-block")
+        out = counted if out is None else out.unionByName(counted)
+    return out
+
+
+def _trie_scan(baskets: DataFrame, candidates: DataFrame) -> DataFrame:
+    found = [tuple(sorted(r["ids"])) for r in candidates.collect()]  # a bounded block
     by_first: dict = defaultdict(list)
     for ids in found:
         by_first[ids[0]].append(ids)
-    shared = long.sparkSession.sparkContext.broadcast((len(found[0]) if found else 0, dict(by_first), frozenset(i for c in found for i in c)))
-    baskets = long.groupBy("tid", "w", "c").agg(F.collect_list("sid").alias("s"))
+    shared = baskets.sparkSession.sparkContext.broadcast((len(found[0]) if found else 0, dict(by_first), frozenset(i for c in found for i in c)))
 
     def count(batches):
         k, first, used = shared.value

@@ -95,8 +95,8 @@ def mine(
             if used == "bitmap":
                 if maps is None:
                     maps = materialize(counting.bitmaps(occ if k == 2 else enc.long), "bitmaps")
-                    c_map = materialize(counting.bitmaps(enc.long.filter("c = 1").select("tid", F.lit(0).cast("long").alias("sid")).distinct()).select("bucket", F.col("bits").alias("cbits")), "conclusion-bits")
-                counted = counting.by_bitmap(maps, c_map, candidates, n_candidates)
+                    weights = materialize(counting.planes(enc.long), "weight-planes")
+                counted = counting.by_bitmap(maps, weights, candidates, n_candidates)
             elif used == "trie":
                 counted = counting.by_trie(enc.long, candidates, n_candidates)
             elif k == 2:

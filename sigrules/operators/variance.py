@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -26,14 +28,12 @@ def mine_variance(baskets: Baskets, tau: float | None = None, n_best: int | None
     rows = baskets.rows.filter("nu is not null")
     total = rows.agg(F.sum("w").alias("n"), F.sum(F.col("w") * F.col("nu")).alias("s"), F.min("nu").alias("lo"), F.max("nu").alias("hi")).first()
     n, s = total["n"] or 0, total["s"] or 0.0
-    flat = rows.select("tid", "w", "nu", F.explode("items").alias("item"))
+    flat = replace(baskets, rows=rows).numbered().select("tid", "w", "nu", F.explode("items").alias("item"))
     long = materialize(flat.select("tid", F.xxhash64("item").alias("sid"), "w", "nu", "item"), "variance-baskets")
     names = materialize(long.select("sid", "item").distinct(), "variance-items")
     where = long.select("tid", "sid", "w", "nu")
-    edges = None
-    if bound == "bucketed" and n:
-        cuts = rows.agg(F.percentile_approx("nu", [k / buckets for k in range(1, buckets)], 10_000)).first()[0]
-        edges = sorted({total["lo"], *cuts, total["hi"]})
+    cuts = sorted(set(rows.agg(F.percentile_approx("nu", [k / buckets for k in range(1, buckets)], 10_000)).first()[0])) if n else []
+    edges = sorted({total["lo"], *cuts, total["hi"]}) if bound == "bucketed" and n else None
     state = TauState(tau or 0.0, n_best)
     sets = names.select("sid", F.array("sid").alias("ids"))
     levels, trace = [], []
@@ -48,7 +48,7 @@ def mine_variance(baskets: Baskets, tau: float | None = None, n_best: int | None
         if edges is not None and len(edges) > 1:
             loose = bounds.variance_bound_bucketed(where, edges, "sid", "nu", n, s, F.col("w"))
             rest = where.join(loose.filter(F.col("bound") >= floor).select("sid"), "sid", "left_semi")
-        exact = materialize(bounds.variance_bound_exact(rest, "sid", "nu", n, s, F.col("w")).select("sid", "bound"), f"variance-bounds-{k}")
+        exact = materialize(bounds.variance_bound_exact(rest, "sid", "nu", n, s, F.col("w"), cuts).select("sid", "bound"), f"variance-bounds-{k}")
         level = materialize(level.join(exact, "sid", "left"), f"variance-level-{k}")
         kept = level.filter(F.col("bound") >= floor).select("sid", "ids")
         q, p = level.count(), kept.count()
@@ -70,7 +70,7 @@ def mine_variance(baskets: Baskets, tau: float | None = None, n_best: int | None
         out = good if out is None else out.unionByName(good)
     rules = named(out, names).select(
         "items", F.size("items").alias("k"), F.lit(n).cast("long").alias("n"), F.lit(s).alias("total"), "x", "y",
-        (F.col("y") / F.col("x")).alias("mean_in"), ((s - F.col("y")) / (n - F.col("x"))).alias("mean_out"), "value", "bound",
+        (F.col("y") / F.col("x")).alias("mean_in"), F.try_divide(s - F.col("y"), n - F.col("x")).alias("mean_out"), "value", "bound",
     )
     return MiningResult(rules, spark.createDataFrame(trace, schemas.LEVEL_TRACE), state.tau, open_end, n, 0)
 

@@ -1,11 +1,13 @@
 import itertools
+import random
 
 import pytest
 from pyspark.sql import functions as F
 
 from sigrules.baselines import collective, search, support
+from sigrules.functions import bounds
 from sigrules.functions.measures import ConclusionDegenerateError
-from sigrules.operators import compare, conclusions, engine, exhaustive, variance
+from sigrules.operators import compare, conclusions, counting, engine, exhaustive, variance
 from sigrules.operators.baskets import Baskets, encode
 from sigrules.sources import synth, tables, views
 from sigrules.streaming import contingency
@@ -82,6 +84,55 @@ def test_weights_nulls_and_repeats(spark):
     assert found(exhaustive.exhaustive(b, "chi2", 2)) == found(exhaustive.exhaustive(b.collapsed(), "chi2", 2))
 
 
+@pytest.fixture(scope="module")
+def messy(spark):
+    """Repeated and null tids, weights, nulls, empty baskets: rows, and all itemsets' counts by sets."""
+    rng = random.Random(12)
+    rows = []
+    for k in range(160):
+        items = rng.choice((None, [], [rng.choice("abcdef") for _ in range(rng.randint(1, 6))] + [None] * (k % 3 == 0)))
+        items = [rng.choice("abcdef") for _ in range(rng.randint(1, 6))] if k % 7 else items
+        rows.append((rng.choice((None, 1, 2, 3, k)), items, rng.choice((0, 1, 1, None)), rng.choice((1, 1, 2, 5, 64))))
+    truth = {}
+    for size in (1, 2, 3):
+        for ids in itertools.combinations("abcdef", size):
+            own = [(w, c) for _, i, c, w in rows if c is not None and i and set(ids) <= set(i)]
+            truth["".join(ids)] = (sum(w for w, _ in own), sum(w * c for w, c in own))
+    return spark.createDataFrame(rows, "tid long, items array<string>, label int, w long"), {k: v for k, v in truth.items() if v[0]}
+
+
+@pytest.mark.parametrize("strategy", ["combinations", "occurrence", "bitmap", "trie"])
+@pytest.mark.parametrize("block", [200_000, 7])
+def test_counts_with_repeated_tids_and_weights(messy, strategy, block, monkeypatch):
+    df, truth = messy
+    monkeypatch.setattr(counting, "BROADCAST_ROWS", block)
+    b = Baskets.of(df, weight="w", keep=("label",)).with_conclusion(expr=F.col("label") == 1)
+    got = engine.mine_significant(b, tau=0.0, k_max=3, strategy=strategy, prune="none").rules
+    shown = {"".join(r["items"]): (r["x"], r["y"]) for r in got.collect()}
+    assert shown and all(truth[k] == v for k, v in shown.items())
+    whole = {"".join(r["items"]): (r["x"], r["y"]) for r in exhaustive.exhaustive(b, "chi2", 3).filter("value > 0").collect()}
+    assert shown == whole and set(shown) <= set(truth)
+
+
+@pytest.mark.parametrize("n_best,batch", [(1, 1), (3, 2), (5, 64)])
+def test_best_first_ends_with_the_optimum(messy, n_best, batch):
+    df, _ = messy
+    b = Baskets.of(df, weight="w", keep=("label",)).with_conclusion(expr=F.col("label") == 1)
+    rules, info = search.mine_best_first(b, n_best=n_best, batch=batch, k_max=3)
+    truth = sorted((r["value"] for r in exhaustive.exhaustive(b, "chi2", 3).collect()), reverse=True)[:n_best]
+    assert sorted((r["value"] for r in rules.collect()), reverse=True) == pytest.approx(truth)
+
+
+def test_variance_bound_is_the_same_with_cuts(spark):
+    rng = random.Random(4)
+    rows = [(k % 3, float(rng.randrange(-9, 9)), rng.randint(1, 3)) for k in range(300)]
+    df = spark.createDataFrame(rows, "itemset_id int, nu double, w int")
+    n, s = sum(w for *_, w in rows), sum(v * w for _, v, w in rows)
+    plain, parted = ({r["itemset_id"]: (r["x"], r["bound"]) for r in bounds.variance_bound_exact(df, n=n, total=s, weight=F.col("w"), cuts=c).collect()} for c in ((), (-6.0, -1.0, 0.0, 5.0)))
+    assert {k: v[0] for k, v in plain.items()} == {k: v[0] for k, v in parted.items()}
+    assert [v[1] for _, v in sorted(plain.items())] == pytest.approx([v[1] for _, v in sorted(parted.items())])
+
+
 def test_variance_mining(spark, sf):
     b = Baskets.of(views.order_attrs(spark, sf), nu="nu").only(pattern="^(ty|seg)=")
     exact, loose = (variance.mine_variance(b, n_best=3, k_max=2, bound=k) for k in ("exact", "bucketed"))
