@@ -7,15 +7,19 @@ distance fall into step again after an edit and emit mostly equal symbols: their
 distance becomes a Hamming distance. A sampling table joins the symbols of a few random
 steps into a key; equal keys in any of several tables make a candidate.
 
-Windows start at every word of every document. They are as long as the item, rounded
-down to a power of two, and an item is embedded from its start and so as to end with its
-end. The number of tables follows from the target recall at the largest edit rate. All
-candidates are then checked exactly: the least edit distance (characters) between the
-item and any part of the text around the window must be at most (1 - similarity) of the
-item's length.
+Windows are item-sized: an item's length, rounded down to a ladder of lengths that grow by
+half (there is no longest one), with two steps a word, so that a walk crosses its window.
+An item is embedded three times, with its window at its start, in its middle and so as to
+end with its end, which together cover it. A document's windows start at each of its
+words, but for those where the words that occur in no item make up too much of the window
+for an item to be near. Several walks that know nothing of each other have some tables each; how many in
+all follows from the target recall at the largest edit rate. All candidates are then
+checked exactly: the least edit distance (characters) between the item and any part of the
+text around the window must be at most (1 - similarity) of the item's length.
 
 The pass over the documents has no shuffle. The benchmark's keys go to every task in
-blocks of a bounded number of items; a larger benchmark takes more passes.
+blocks of a bounded number of items; a benchmark of more items takes another pass for each
+block.
 
 Defined results: null or wordless texts and items match nothing; repeated rows and items
 are judged each; an empty table on either side gives no matches.
@@ -34,12 +38,17 @@ from sigrules.llm import textnum as tn
 from sigrules.llm.batches import arrow_map, text_columns
 
 SIMILARITY = 0.8
-#: share of equal symbols expected at the largest word edit rate looked for, and the recall aimed at there
-EQUAL_SHARE, RECALL = 0.70, 0.98
-SAMPLED = 4
-LARGEST_WINDOW = 32
-BLOCK_ITEMS = 5000
+#: share of equal symbols expected in a walk at the largest word edit rate looked for, and the recall aimed at there
+EQUAL_SHARE, RECALL = 0.54, 0.95
+SAMPLED, WALKS = 4, 3
+STEPS_A_WORD = 2
+#: the share of the bytes of a window's words that must be in words which occur in the benchmark
+KNOWN_SHARE = 0.55
+#: bytes that a word counts at most
+MOST_WEIGHT = 16
+BLOCK_ITEMS = 50_000
 FILTER_BITS = 18
+VOCABULARY_BITS = 22
 U = np.uint64
 
 _BREAK = np.ones(256, bool)
@@ -53,43 +62,39 @@ def tables_for(recall: float = RECALL, equal_share: float = EQUAL_SHARE, sampled
     return math.ceil(math.log(1 - recall) / math.log(1 - equal_share**sampled))
 
 
-class Walks:
-    """The random choices of the embedding and its sampling tables; the same in every process."""
+def window_size(n_words: int) -> int:
+    """The longest rung of the ladder 1, 2, 3, 4, 6, 9, 13, 19, ... that an item of so many words holds."""
+    size = 1
+    while (more := max(size + 1, size * 3 // 2)) <= n_words:
+        size = more
+    return size
 
-    def __init__(self, sizes: list[int], n_tables: int, seed: int = 17):
-        self.sizes = sorted(sizes)
-        self.steps = {c: max(1, c * 3 // 2) for c in self.sizes}
-        rng = np.random.Generator(np.random.PCG64(seed))
-        longest = max(1, LARGEST_WINDOW * 3 // 2)
-        self.moves = rng.integers(1, 1 << 63, longest, dtype=np.uint64) * U(2) + U(1)
-        self.use: list[list[tuple[int, int, np.uint64]]] = [[] for _ in range(longest)]
-        self.n_tables = n_tables
-        for k, size in enumerate(self.sizes):
-            own = np.random.Generator(np.random.PCG64([seed, size]))
-            steps = self.steps[size]
-            for t in range(n_tables):
-                for j in own.choice(steps, min(SAMPLED, steps), replace=False):
-                    self.use[j].append((k, t, U(int(own.integers(1, 1 << 63)) * 2 + 1)))
-
-    def keys(self, h: np.ndarray, end: np.ndarray, at: np.ndarray | None = None) -> np.ndarray:
-        """Keys [size, table, window] of the windows that start at ``at`` (all words) and stop at ``end``."""
-        pos = np.arange(len(h)) if at is None else at.copy()
-        out = np.zeros((len(self.sizes), self.n_tables, len(pos)), U)
-        if not len(pos):
-            return out
-        padded = np.append(h, _PAD)
-        last = self.steps[self.sizes[-1]]
-        for j in range(last):
-            x = padded[np.where(pos < end, pos, len(h))]
-            for k, t, factor in self.use[j]:
-                out[k, t] += x * factor
-            if j + 1 < last:
-                pos += ((x * self.moves[j]) >> U(63)).astype(np.int64)
-        return out
 
+class Walk:
+    """The random choices of one embedding and its sampling tables for one window size; the same in every process."""
 
-def _size_class(n_words: int) -> int:
-    return min(LARGEST_WINDOW, 1 << (n_words.bit_length() - 1))
+    def __init__(self, size: int, seed: int, n_tables: int):
+        steps = size * STEPS_A_WORD
+        rng = np.random.Generator(np.random.PCG64([seed, size]))
+        self.moves = rng.integers(1, 1 << 63, steps, dtype=np.uint64) * U(2) + U(1)
+        self.n_tables = n_tables
+        self.use: list[list[tuple[int, np.uint64]]] = [[] for _ in range(steps)]
+        for t in range(n_tables):
+            for j in rng.choice(steps, min(SAMPLED, steps), replace=False):
+                self.use[j].append((t, U(int(rng.integers(1, 1 << 63)) * 2 + 1)))
+        self.last = max(j for j, use in enumerate(self.use) if use)
+
+    def keys(self, h: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+        """Keys [table, window] of the windows that start at ``start`` in texts that stop at ``end``; h ends with a pad."""
+        pos = start.copy()
+        pad = len(h) - 1
+        out = np.zeros((self.n_tables, len(pos)), U)
+        for j in range(self.last + 1):
+            x = h[np.where(pos < end, pos, pad)]
+            for t, factor in self.use[j]:
+                out[t] += x * factor
+            pos += ((x * self.moves[j]) >> U(63)).astype(np.int64)
+        return out
 
 
 def normal_words(text: str | None) -> tuple[np.ndarray, list[bytes]]:
@@ -141,36 +146,55 @@ class Index:
             h, words = normal_words(text)
             if len(words):
                 self.items.append((item_id, h, len(words), Pattern(words)))
-        self.walks = Walks(sorted({_size_class(n) for _, _, n, _ in self.items}) or [1], n_tables)
-        rows: dict[tuple[int, int], list[tuple[int, int, int]]] = {}
+        each = -(-n_tables // WALKS)
+        self.known = np.zeros(1 << VOCABULARY_BITS, bool)
+        by_size: dict[int, list[int]] = {}
         for k, (_, h, n, _) in enumerate(self.items):
-            size = self.walks.sizes.index(_size_class(n))
-            for start in {0, n - _size_class(n)}:
-                keys = self.walks.keys(h, np.array([n]), np.array([start]))[size, :, 0]
-                for t, key in enumerate(keys.tolist()):
-                    rows.setdefault((size, t), []).append((key, k, start))
-        self.tables = {}
-        for at, found in rows.items():
-            found.sort()
-            keys = np.array([x[0] for x in found], U)
-            hint = np.zeros(1 << FILTER_BITS, bool)
-            hint[keys >> U(64 - FILTER_BITS)] = True
-            self.tables[at] = keys, np.array([x[1:] for x in found]), hint
-
-    def candidates(self, h: np.ndarray, first: np.ndarray) -> np.ndarray:
-        """Distinct (row, item, first word of the item's place) with a key in common."""
+            self.known[h >> U(64 - VOCABULARY_BITS)] = True
+            by_size.setdefault(window_size(n), []).append(k)
+        self.tables = []  # (size, walk, table's sorted keys, owners (item, first word), hint) for each size and walk
+        for size, members in sorted(by_size.items()):
+            lengths = np.array([self.items[k][2] for k in members])
+            ends = np.cumsum(lengths)
+            h = np.append(np.concatenate([self.items[k][1] for k in members]), _PAD)
+            owners = np.unique(np.concatenate([np.stack([np.arange(len(members)), at], 1) for at in (0 * lengths, (lengths - size) // 2, lengths - size)]), axis=0)
+            item, at = owners[:, 0], owners[:, 1]
+            owners = np.stack([np.array(members)[item], at], 1)
+            for seed in range(WALKS):
+                walk = Walk(size, seed, each)
+                found = []
+                for keys in walk.keys(h, ends[item] - lengths[item] + at, ends[item]):
+                    order = np.argsort(keys, kind="stable")
+                    hint = np.zeros(1 << FILTER_BITS, bool)
+                    hint[keys >> U(64 - FILTER_BITS)] = True
+                    found.append((keys[order], owners[order], hint))
+                self.tables.append((size, walk, found))
+
+    def candidates(self, h: np.ndarray, length: np.ndarray, first: np.ndarray) -> np.ndarray:
+        """Distinct (row, item, first word of the item's place) with a key in common; length: bytes of each word."""
         row = tn.rows_of(first)
-        got = self.walks.keys(h, first[1:][row])
-        found = []
-        for (size, t), (keys, owners, hint) in self.tables.items():
-            key = got[size, t]
-            window = np.flatnonzero(hint[key >> U(64 - FILTER_BITS)])
-            lo, hi = np.searchsorted(keys, key[window], "left"), np.searchsorted(keys, key[window], "right")
-            while (more := lo < hi).any():
-                window, lo, hi = window[more], lo[more], hi[more]
-                own = owners[lo]
-                found.append(np.stack([row[window], own[:, 0], window - own[:, 1]], 1))
-                lo = lo + 1
+        end = first[1:][row]
+        every = np.r_[0, np.cumsum(length)]
+        known = np.r_[0, np.cumsum(np.where(self.known[h >> U(64 - VOCABULARY_BITS)], length, 0))]
+        padded = np.append(h, _PAD)
+        found, start, of = [], np.zeros(0, np.int64), 0
+        for size, walk, tables in self.tables:
+            if size != of:
+                of = size
+                here = np.arange(len(h))
+                stop = np.minimum(here + size, end)
+                start = np.flatnonzero(known[stop] - known[here] >= KNOWN_SHARE * (every[stop] - every[here]))
+            if not len(start):
+                continue
+            for key, (keys, owners, hint) in zip(walk.keys(padded, start, end[start]), tables, strict=True):
+                window = np.flatnonzero(hint[key >> U(64 - FILTER_BITS)])
+                lo, hi = np.searchsorted(keys, key[window], "left"), np.searchsorted(keys, key[window], "right")
+                while (more := lo < hi).any():
+                    window, lo, hi = window[more], lo[more], hi[more]
+                    own = owners[lo]
+                    at = start[window]
+                    found.append(np.stack([row[at], own[:, 0], at - own[:, 1]], 1))
+                    lo = lo + 1
         return np.unique(np.concatenate(found), axis=0) if found else np.zeros((0, 3), np.int64)
 
     def matches(self, data: np.ndarray, off: np.ndarray, similarity: float):
@@ -179,20 +203,25 @@ class Index:
         if not len(s) or not self.items:
             return []
         h = tn.span_hashes(data, s, e, tn.LOWER_CODES)
-        found = self.candidates(h, first)
+        found = self.candidates(h, np.minimum(e - s, MOST_WEIGHT), first)
         if not len(found):
             return []
         low = data.tobytes().lower()
         best: dict[tuple[int, int], tuple[int, int]] = {}
-        for row, k, at in found.tolist():
+        places = iter(found.tolist())  # in the order of row, item, place
+        now = next(places, None)
+        while now is not None:
+            row, k, at = now
             item_id, _, n, pattern = self.items[k]
-            have = best.get((row, k))
-            if have is not None and have[0] == 0:
-                continue
             slack = 2 + n // 4
+            until = at
+            # places within each other's slack are one stretch of text
+            while (now := next(places, None)) is not None and now[:2] == [row, k] and now[2] <= until + slack:
+                until = now[2]
+            have = best.get((row, k))
             lo = max(int(first[row]), at - slack)
-            hi = min(int(first[row + 1]), at + n + slack)
-            if hi <= lo:
+            hi = min(int(first[row + 1]), until + n + slack)
+            if hi <= lo or have is not None and have[0] == 0:
                 continue
             text = b" ".join(low[s[i] : e[i]] for i in range(lo, hi)).decode()
             distance = pattern.best(text)
