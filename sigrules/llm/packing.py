@@ -5,10 +5,11 @@
    input) goes to the driver, which plans on runs of equal sequences:
    large lengths are ranked, cut into groups of equal cardinality and rounded up to
    their group's longest; configurations of these few sizes are optimised as a linear
-   program by column generation; the whole part of the optimum is kept, its slots are
-   filled with the actual lengths, and where these leave little room the sequences
-   stand; what is left over and the small lengths are placed by best fit, longest
-   first. This is done for a few numbers of groups, and the shortest plan is taken.
+   program by column generation; the whole part of the optimum is kept. Actual lengths
+   take the slots' places, but for the smallest slot of each configuration, where the
+   length that fills the sequence best is substituted when what is left over and the
+   small lengths are placed by best fit, longest first. This is done for a few numbers
+   of groups, and the shortest plan is taken.
 3. The plan says for each length which ranks among the pieces of that length go to
    which sequences and offset; pieces are ranked in salted buckets, so a frequent
    length is dealt over many tasks, and take their place by one join with the plan.
@@ -36,9 +37,9 @@ from sigrules.plans.storage import materialize
 CAPACITY = 2048
 END_ID = 0
 #: numbers of groups, each with k for which lengths above capacity / k count as large
-CHOICES = ((16, 4), (24, 4))
-#: a configuration is kept where its actual lengths leave at most capacity / SLACK free
-SLACK = 128
+CHOICES = ((24, 3), (24, 4))
+#: of a configuration's slots, the smallest so many are left to best fit
+LEFT_OPEN = 1
 BUCKET_ROWS = 2000
 
 Run = tuple[tuple[tuple[int, int], ...], int]  # ((length, copies), ...) of a sequence; how many sequences
@@ -138,12 +139,16 @@ def plan(counts: np.ndarray, capacity: int = CAPACITY, choices: tuple[tuple[int,
 
     ``choices`` are numbers of groups and what a large length is; the plan with the fewest sequences wins.
     """
-    return min((_plan(counts, capacity, groups, capacity // share) for groups, share in choices), key=lambda runs: sum(n for _, n in runs))
+    return planned(counts, capacity, choices)[0]
 
 
-def _plan(counts: np.ndarray, capacity: int, groups: int, low: int) -> list[Run]:
+def planned(counts: np.ndarray, capacity: int = CAPACITY, choices: tuple[tuple[int, int], ...] = CHOICES) -> tuple[list[Run], int]:
+    """The plan, and how many of its sequences an optimised configuration began."""
+    return min((_plan(counts, capacity, groups, capacity // share) for groups, share in choices), key=lambda found: sum(n for _, n in found[0]))
+
+
+def _plan(counts: np.ndarray, capacity: int, groups: int, low: int) -> tuple[list[Run], int]:
     counts = counts.copy()
-    slack = capacity // SLACK
     runs: list[Run] = []
     if counts[capacity]:
         runs.append((((capacity, 1),), int(counts[capacity])))
@@ -158,13 +163,10 @@ def _plan(counts: np.ndarray, capacity: int, groups: int, low: int) -> list[Run]
         sizes = sorted(by_size)
         for pattern, times in optimise_configurations(sizes, [sum(c for _, c in by_size[s]) for s in sizes], capacity):
             slots = [s for s, k in zip(sizes, pattern, strict=True) for _ in range(int(k))]
-            filled = [_take(by_size[s], times) for s in slots]
-            for room, parts, n in _aligned(filled, capacity, times):
-                if room <= slack:
-                    open_runs.append([room, parts, n])
-                else:  # rounding up has left too much room here: these lengths go to best fit
-                    for length, copies in parts:
-                        counts[length] += copies * n
+            # the smallest slot stays open: best fit substitutes what fills the sequence best, up to its size and beyond
+            filled = [_take(by_size[s], times)[:: 1 - 2 * (k % 2)] for k, s in enumerate(slots[LEFT_OPEN:] or slots)]
+            open_runs += _aligned(filled, capacity, times)
+    configured = sum(n for _, _, n in open_runs)
     for stock in by_size.values():
         for length, count in stock:
             counts[length] += count
@@ -204,7 +206,7 @@ def _plan(counts: np.ndarray, capacity: int, groups: int, low: int) -> list[Run]
             left -= fit * full
     for room in present:
         runs += [(parts, times) for _, parts, times in rooms[room]]
-    return runs
+    return runs, configured
 
 
 def _take(stock: list[list[int]], n: int) -> list[list[int]]:
