@@ -2,15 +2,15 @@
 
 An existing vocabulary gives the pieces. A word's probability is the sum over all its
 segmentations into pieces (a forward recursion in log space), each piece with a unigram
-score; a word that the training texts hold is one more arc over its whole length. The
-piece scores start from the vocabulary's own ranks and are re-estimated from the
-training words by expected counts (forward-backward). A text's score is the log10
-probability of its words and of its end.
+score. The scores start from the vocabulary's own, which are ranks at hand and are read as
+a Zipf law, and are re-estimated by expected counts (forward-backward) over all training
+words, so the model learns from the corpus without a word list:
 
-    P(word) = (1 - b) * count / N  +  b * sum over segmentations of prod P(piece)
+    P(text) = prod over words of (1 - e) * sum over segmentations of prod P(piece)  *  e
 
-with b the share of training mass that words seen once hold (at least ``MIN_BACKOFF``):
-what is as yet unseen goes to the lattice.
+with e the share of ends among the training tokens. It is a probability over spellings,
+so its value for a word that was never seen is a true one; the base score is none, as it
+gives every unknown word the same share.
 
 All training words are counted over the whole table. Word statistics stay distributed:
 the ``HEAD`` most frequent words, a number that doesn't grow with the input, go to every
@@ -38,7 +38,8 @@ from sigrules.plans.storage import materialize
 FOLDS, HELD_FOLD = 5, 1
 HEAD = 300_000
 ROUNDS = 2
-MIN_BACKOFF = 1e-4
+#: the least share of ends, and of words, where the training texts have none
+LEAST = 1e-4
 #: pieces longer than this are not used as arcs of a word
 MAX_PIECE = 16
 #: arcs of words longer than this are not kept, but made again for the backward pass
@@ -175,11 +176,9 @@ def _lattice_word(word: str) -> str:
 def estimate(words: DataFrame, scores: dict[str, float], byte_score: float, rounds: int = ROUNDS) -> tuple[dict[str, float], float]:
     """Piece scores re-estimated from the expected uses in all training words, add-half smoothed.
 
-    Every distinct word counts once: the lattice is for words that weren't seen, and what
-    these look like is told by the kinds of words, not by the few frequent ones.
-    Only the sums of the vocabulary's fixed number of pieces come to the driver.
+    A word counts as often as the training texts hold it. Only the sums of the vocabulary's fixed number of pieces come to the driver.
     """
-    train = words.filter("n > 0").select("word", F.lit(1).alias("n"))
+    train = words.filter("n > 0").select("word", "n")
     for _ in range(rounds):
         lattice = Lattice(scores, byte_score)
 
@@ -214,11 +213,12 @@ def score_texts(docs: DataFrame, vocabulary: str, head: int = HEAD, rounds: int
     spark = docs.sparkSession
     texts = text_columns(docs, F.col("doc_id").cast("long").alias("doc_id"), held_out(F.col("doc_id")).alias("held"))
     words = materialize(word_counts(texts.select("held", "text")), "lm-words")
-    totals = words.agg(F.sum("n").alias("n"), F.sum((F.col("n") > 0).cast("long")).alias("v"), F.sum((F.col("n") == 1).cast("long")).alias("once")).first()
+    totals = words.agg(F.sum("n").alias("n"), F.sum((F.col("n") > 0).cast("long")).alias("v")).first()
     ends = texts.filter(~F.col("held")).count()
     n_train = (totals["n"] or 0) + ends
     kinds = (totals["v"] or 0) + (1 if ends else 0)
-    backoff = max((totals["once"] or 0) / max(n_train, 1), MIN_BACKOFF) if n_train else 1.0
+    end_share = min(max(ends / max(n_train, 1), LEAST), 1 - LEAST)
+    word_share = math.log(1 - end_share)
     scores, byte_score = estimate(words, *vocabulary_scores(vocabulary), rounds=rounds)
     scored = materialize(scored_words(words, Lattice(scores, byte_score)), "lm-scored")
 
@@ -226,12 +226,9 @@ def score_texts(docs: DataFrame, vocabulary: str, head: int = HEAD, rounds: int
     cols = {c: top.column(c).to_numpy() for c in ("h", "n", "mass")}
     base_of = lambda n: np.log10((n + 0.5) / (n_train + 0.5 * (kinds + 1)))
 
-    def model_of(n, mass):
-        return np.logaddexp(np.log((1 - backoff) * n / max(n_train, 1) + 1e-300), math.log(backoff) + mass) / LOG10
-
-    head_tables = spark.sparkContext.broadcast((cols["h"], cols["n"] > 0, base_of(cols["n"]), model_of(cols["n"], cols["mass"])))
+    head_tables = spark.sparkContext.broadcast((cols["h"], cols["n"] > 0, base_of(cols["n"]), (cols["mass"] + word_share) / LOG10))
     end_base = float(base_of(np.array([ends]))[0])
-    end_score = math.log10(max((1 - backoff) * ends, 0.5) / max(n_train, 1))
+    end_score = math.log10(end_share)
     schema = "row_ string, doc_id long, held boolean, n_tokens long, n_known long, base double, score double, h array<long>, k array<int>"
 
     def split(batches):
@@ -270,7 +267,7 @@ def score_texts(docs: DataFrame, vocabulary: str, head: int = HEAD, rounds: int
     parts = materialize(texts.mapInArrow(split, schema), "lm-parts")
     norm = n_train + 0.5 * (kinds + 1)
     occurrences = parts.select("row_", F.explode(F.arrays_zip("h", "k")).alias("x")).select("row_", F.col("x.h").alias("h"), F.col("x.k").alias("k"))
-    word = _word_scores(scored, n_train, norm, backoff)
+    word = scored.select("h", (F.col("n") > 0).cast("long").alias("known"), F.log10((F.col("n") + 0.5) / norm).alias("wb"), ((F.col("mass") + word_share) / LOG10).alias("ws"))
     sums = occurrences.join(word, "h").groupBy("row_").agg(F.sum(F.col("k") * F.col("known")).alias("k_"), F.sum(F.col("k") * F.col("wb")).alias("b_"), F.sum(F.col("k") * F.col("ws")).alias("s_"))
     zero = F.lit(0)
     return parts.join(sums, "row_", "left").select(
@@ -283,9 +280,3 @@ def score_texts(docs: DataFrame, vocabulary: str, head: int = HEAD, rounds: int
         (F.col("score") + F.coalesce("s_", F.lit(0.0)) + end_score).alias("score"),
     )
 
-
-def _word_scores(stats: DataFrame, n_train: int, norm: float, backoff: float) -> DataFrame:
-    direct = F.log((1 - backoff) * F.col("n") / max(n_train, 1) + 1e-300)
-    spelt = math.log(backoff) + F.col("mass")
-    high, low = F.greatest(direct, spelt), F.least(direct, spelt)
-    return stats.select("h", (F.col("n") > 0).cast("long").alias("known"), F.log10((F.col("n") + 0.5) / norm).alias("wb"), ((high + F.log1p(F.exp(low - high))) / LOG10).alias("ws"))
