@@ -203,8 +203,12 @@ def mine_top(baskets: Baskets | Encoded, measure: str = "chi2", n_best: int = 1,
     """The n best rules: the cutoff rises to the n-th best value so far. ``ties``: all, shortest or one."""
     enc = _ready(baskets)
     state = TauState(0.0, n_best)
+    if warm_start not in ("none", "greedy", "sample"):
+        raise ValueError(f"unknown warm start {warm_start}")
     if warm_start == "greedy":
         state.tau = greedy_value(enc, measure, n_best)
+    if warm_start == "sample":
+        state.tau = sampled_value(enc, measure, n_best)
     result = mine(enc, measure, state, k_max, **options)
     order = (F.desc("value"), F.asc("k"), F.asc(F.concat_ws("|", "items")))
     if ties == "one":
@@ -228,6 +232,21 @@ def greedy_value(enc: Encoded, measure: str, n_best: int = 1, width: int = 30) -
     return found[-1]["value"] if len(found) == n_best else 0.0
 
 
+def sampled_value(enc: Encoded, measure: str, n_best: int = 1, share: int = 10, width: int = 30) -> float:
+    """The same from a sample: every ``share``-th transaction proposes items, all transactions value them and their pairs."""
+    part = enc.long.filter(F.pmod(F.xxhash64("tid"), F.lit(share)) == 0)
+    total = part.select("tid", "w", "c").distinct().agg(F.sum("w").alias("n"), F.sum(F.col("w") * F.col("c")).alias("m")).first()
+    n, m = total["n"] or 0, total["m"] or 0
+    if not 0 < m < n:
+        return 0.0
+    guess = ms.MEASURES[measure].value(n, m, F.col("x"), F.col("y"))
+    top = materialize(counting.level_one(part).orderBy(F.desc(guess), "sid").limit(width).select("sid"), "sampled")
+    own = materialize(enc.long.join(F.broadcast(top), "sid"), "sampled-baskets")
+    value = ms.MEASURES[measure].value(enc.n, enc.m, F.col("x"), F.col("y"))
+    found = counting.level_one(own).select("x", "y").union(counting.pairs_by_join(own).select("x", "y")).select(value.alias("value")).orderBy(F.desc("value")).limit(n_best).collect()
+    return found[-1]["value"] if len(found) == n_best else 0.0
+
+
 def count_candidates(baskets: Baskets | Encoded, candidates: DataFrame, strategy: str = "auto") -> DataFrame:
     """items, x, y of given itemsets (``items`` arrays of names)."""
     enc = _ready(baskets)

@@ -130,7 +130,12 @@ def oracle_sql() -> dict[str, str]:
     # chi-squared of at least 100 over 399 or more texts needs a superset bound of 100: one text with C, or nine without, stay far below that
     out["significant_rules_docs_toxic"] = _significant(frequent_tokens, "100", "ones", "twos")
     out["significant_entropy_docs_toxic"] = f"{frequent_tokens}{CONST}{ONES}{TWOS} SELECT {_value(ENTROPY)} FROM {_levels('ones', 'twos')} WHERE {ENTROPY} >= 0.1"
-    out["top_rule_docs_toxic"] = out["top_rule_warm_start"] = _best(frequent_tokens, 1, "ones", "twos")
+    # an item whose own superset bound stays below the best single item can't be in a better pair
+    rarer = TOXIC.replace("items AS (", "every AS (") + CONST.replace(", k AS", ", k AS MATERIALIZED") + f""", singles AS MATERIALIZED (SELECT item, sum(w) AS x, sum(w * c) AS y FROM every JOIN u USING (tid) GROUP BY item),
+    floor_ AS MATERIALIZED (SELECT max({chi()}) AS f FROM singles, k), kept AS MATERIALIZED (SELECT item FROM singles, k, floor_ WHERE {BOUND} >= f * (1 - 1e-12)),
+    items AS MATERIALIZED (SELECT * FROM every WHERE item IN (SELECT item FROM kept))"""
+    for name in ("top_rule_docs_toxic", "top_rule_warm_start", "top_rule_sample_start"):
+        out[name] = _best(rarer, 1, "ones", "twos").replace(CONST, "", 1)
     user_day = """WITH e AS (SELECT user_id, CAST(ts AS DATE) AS day, * EXCLUDE (user_id) FROM events),
     d AS (SELECT user_id, day, row_number() OVER () AS tid, max(CASE WHEN event_type = 'purchase' THEN 1 ELSE 0 END) AS c, 1 AS w FROM e GROUP BY user_id, day),
     u AS (SELECT tid, w, c FROM d),
@@ -146,7 +151,7 @@ def oracle_sql() -> dict[str, str]:
     out["generators_line_returnflag"] = f"""{RETURNED}{CONST}{ONES}, twos AS (SELECT a.item AS i, b.item AS j, CAST(sum(w) AS BIGINT) AS x, CAST(sum(w * c) AS BIGINT) AS y
         FROM items a JOIN items b ON a.tid = b.tid AND a.item < b.item JOIN u ON u.tid = a.tid GROUP BY a.item, b.item),
     l AS (SELECT * FROM ones UNION ALL SELECT i || '|' || j, t.x, t.y FROM twos t WHERE NOT EXISTS (SELECT 1 FROM ones o WHERE o.items IN (t.i, t.j) AND o.x = t.x AND o.y = t.y))
-    SELECT {_value(chi())} FROM l, k WHERE {chi()} >= 20"""
+    SELECT {_value(chi())} FROM l, k WHERE {chi()} >= {TAU95}"""
     types = "('ty=ECONOMY'), ('ty=STANDARD'), ('ty=PROMO'), ('ty=SMALL'), ('ty=MEDIUM'), ('ty=LARGE')"
     out["all_conclusions_order_types"] = f"""WITH {ORDER_ITEMS}, n AS (SELECT count(*) AS n FROM orders), s AS (SELECT item, count(*) AS x FROM items GROUP BY item),
     c AS (SELECT item AS conclusion, x AS m FROM s WHERE item IN (SELECT * FROM (VALUES {types}))),
@@ -156,7 +161,7 @@ def oracle_sql() -> dict[str, str]:
     out["multi_item_conclusion"] = f"""WITH base AS (SELECT 1), {ORDER_ITEMS.replace('items AS', 'every AS')},
     both_ AS (SELECT tid FROM every WHERE item IN ('rf=R', 'rf=A') GROUP BY tid HAVING count(DISTINCT item) = 2),
     u AS (SELECT o_orderkey AS tid, 1 AS w, CASE WHEN o_orderkey IN (SELECT tid FROM both_) THEN 1 ELSE 0 END AS c FROM orders),
-    items AS (SELECT * FROM every WHERE item NOT IN ('rf=R', 'rf=A')){CONST}{ONES} SELECT {_value(chi())} FROM ones, k"""
+    items AS (SELECT * FROM every WHERE item NOT IN ('rf=R', 'rf=A')){CONST}{ONES}{TWOS} SELECT {_value(chi())} FROM {_levels('ones', 'twos')} WHERE {chi()} >= 1"""
     out["variance_brand_totalprice"] = PRICED + _variance("brands", "r", "true", bound=True)
     out["variance_pairs_totalprice"] = out["variance_bucketed_totalprice"] = PRICED + _variance("kept", "r", "true", "ORDER BY (n * y - s * x) * (n * y - s * x) / (CAST(n AS DOUBLE) * x * (n - x)) DESC LIMIT 10", pairs=True)
     chars = f"WITH r AS (SELECT doc_id AS tid, CAST(n_chars AS DOUBLE) AS nu FROM documents), items AS (SELECT doc_id AS tid, unnest({_TOKENS}) AS item FROM documents)"
@@ -209,5 +214,28 @@ def oracle_sql() -> dict[str, str]:
     out["sql_functions_order_priority"] = f"{URGENT}{CONST}{ONES} SELECT items, round({chi()}, 6) AS chi2, round(CASE WHEN x > 0 AND x < n THEN {diff()} / sqrt(CAST(x AS DOUBLE) * (n - x) * m * (n - m)) ELSE 0 END, 6) AS phi, round({GINI}, 6) AS gini, round({BOUND}, 6) AS bound FROM ones, k"
     conv = f"""WITH u AS (SELECT conv_id AS tid, 1 AS w, max(CASE WHEN role = 'system' THEN 1 ELSE 0 END) AS c FROM conversations GROUP BY conv_id),
     items AS (SELECT DISTINCT conv_id AS tid, item FROM (SELECT conv_id, unnest({_TOKENS}) AS item FROM conversations UNION ALL SELECT conv_id, 'role=' || role FROM conversations) WHERE item <> 'role=system')"""
+    out["significant_rules_replicated"] = f"""{URGENT}{CONST.replace('sum(w)', '10 * sum(w)').replace('sum(w * c)', '10 * sum(w * c)')}{ONES.replace('sum(w)', '10 * sum(w)').replace('sum(w * c)', '10 * sum(w * c)')}{TWOS.replace('sum(w)', '10 * sum(w)').replace('sum(w * c)', '10 * sum(w * c)')}
+    SELECT {_value(chi())} FROM {_levels('ones', 'twos')} WHERE {chi()} >= 10 * {TAU95}"""
+    out["strict_top_rule_line_returnflag"] = f"{RETURNED}{CONST}{ONES}{TWOS}{THREES} SELECT round(max({chi()}), 6) AS value FROM {_levels('ones', 'twos', 'threes')}"
+    out["all_measures_order_priority"] = f"{URGENT}{CONST}{ONES}{TWOS} SELECT {_value(chi())}, round({PHI}, 6) AS phi, round({GINI}, 6) AS gini, round({ENTROPY}, 6) AS entropy FROM {_levels('ones', 'twos')} WHERE {chi()} >= {TAU95}"
+    out["expected_cells_order_priority"] = f"""{URGENT}{CONST}{ONES} SELECT items, round(CAST(y AS DOUBLE), 6) AS seen_with_c, round(CAST(x AS DOUBLE) * m / n, 6) AS expected_with_c,
+        round(CAST(x - y AS DOUBLE), 6) AS seen_without_c, round(CAST(x AS DOUBLE) * (n - m) / n, 6) AS expected_without_c, round(CAST(m - y AS DOUBLE), 6) AS seen_absent_c, round(CAST(n - x AS DOUBLE) * m / n, 6) AS expected_absent_c,
+        round(CAST(n - m - x + y AS DOUBLE), 6) AS seen_absent, round(CAST(n - x AS DOUBLE) * (n - m) / n, 6) AS expected_absent FROM ones, k"""
+    promo = f"""WITH {ORDER_ITEMS}, o AS (SELECT CAST(count(*) AS DOUBLE) AS n FROM orders), s AS (SELECT item, count(*) AS x FROM items GROUP BY item), t AS (SELECT tid FROM items WHERE item = 'ty=PROMO'),
+    p AS (SELECT i.item, s.x, (SELECT count(*) FROM t) AS m, sum(CASE WHEN i.tid IN (SELECT tid FROM t) THEN 1 ELSE 0 END) AS y FROM items i JOIN s USING (item) WHERE item <> 'ty=PROMO' GROUP BY i.item, s.x),
+    q AS (SELECT *, (x + m - 2 * y) / n AS v, 1 - (x / n) * (m / n) - (1 - x / n) * (1 - m / n) AS ev, {chi()} AS value FROM p, o),
+    f AS (SELECT y > 0 AND (1 - v) * ev / ((1 - ev) * v) >= 1 AS strong, value >= {TAU95} AS rule FROM q)"""
+    out["collective_against_bound"] = promo.replace("CAST(n AS HUGEINT)", "CAST(n AS DOUBLE)").replace("CAST(m AS HUGEINT)", "CAST(m AS DOUBLE)") + " SELECT count(*) FILTER (strong) AS n_found, count(*) FILTER (rule) AS n_truth, count(*) FILTER (strong AND rule) AS n_common FROM f"
+    out["border_sizes_line_attrs"] = f"SELECT n_points, (SELECT count(*) FROM ({_border(f'{RETURNED}{ONES}{TWOS}')})) AS n_border FROM ({RETURNED}{ONES}{TWOS} SELECT count(*) AS n_points FROM (SELECT x, y FROM ones UNION SELECT x, y FROM twos))"
+    out["tightness_line_returnflag"] = f"""{RETURNED}{CONST}{ONES}, pairs AS (SELECT a.item AS i, b.item AS j, CAST(sum(w) AS BIGINT) AS x, CAST(sum(w * c) AS BIGINT) AS y FROM items a JOIN items b ON a.tid = b.tid AND a.item < b.item JOIN u ON u.tid = a.tid GROUP BY a.item, b.item),
+    v AS (SELECT i, j, {chi()} AS value FROM pairs, k WHERE {chi()} >= 1), w AS (SELECT i AS items, value FROM v UNION ALL SELECT j, value FROM v), b AS (SELECT items, {BOUND} AS bound FROM ones, k WHERE {chi()} >= 1)
+    SELECT items, round(bound, 6) AS bound, round(max(value), 6) AS best, round(bound - max(value), 6) AS slack FROM b JOIN w USING (items) GROUP BY items, bound"""
+    page = r"""WITH u AS (SELECT page_id AS tid, 1 AS w, CASE WHEN contains(html, 'lang="en"') THEN 1 ELSE 0 END AS c FROM pages),
+    items AS (SELECT DISTINCT page_id AS tid, 'tag=' || unnest(regexp_extract_all(html, '<([a-z]+[0-9]?)[ >]', 1)) AS item FROM pages
+        UNION SELECT page_id, 'host=' || regexp_extract(url, '^[a-z]+://([^/:?#]+)', 1) FROM pages UNION SELECT page_id, 'scheme=' || regexp_extract(url, '^([a-z]+):', 1) FROM pages)"""
+    out["rules_pages"] = _significant(page, "0.5", "ones")
+    leak = f"""WITH u AS (SELECT doc_id AS tid, 1 AS w, max(CASE WHEN b.text IS NOT NULL THEN 1 ELSE 0 END) AS c FROM documents d LEFT JOIN benchmark b ON contains(d.text, b.text) GROUP BY doc_id),
+    items AS (SELECT doc_id AS tid, unnest({_TOKENS}) AS item FROM documents)"""
+    out["rules_benchmarked"] = _significant(leak, "30", "ones")
     out["rules_conversations"] = _significant(conv, "8", "ones")
     return out

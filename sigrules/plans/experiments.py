@@ -15,14 +15,15 @@ from sigrules.sources.synth import SyntheticSpec, generate_planted
 
 
 def planted_run(spark: SparkSession, spec: SyntheticSpec, k_max: int | None = None) -> DataFrame:
-    """The per-level trace of the best-rule search, whether it recovers the planted rule, and the seconds."""
+    """The per-level trace of the best-rule search, whether its optimum is the planted rule or lies in it, and the seconds."""
     baskets, truth = generate_planted(spark, spec)
     enc = encode(baskets)
     began = time.time()
     result = engine.mine_top(enc, "chi2", 1, k_max=k_max)
-    best = [r["items"] for r in result.rules.select("items").collect()]
+    best = [r["items"] for r in result.rules.select("items").limit(1000).collect()]
     seconds = time.time() - began
-    return result.trace.select(F.lit(spec.n_tx).alias("n_tx"), F.lit(spec.n_items).alias("n_items"), "*", F.lit(list(truth.assumption) in [sorted(b) for b in best]).alias("planted_recovered"), F.lit(seconds).alias("seconds"))
+    whole, inside = list(truth.assumption) in [sorted(b) for b in best], any(set(b) <= set(truth.assumption) for b in best)
+    return result.trace.select(F.lit(spec.n_tx).alias("n_tx"), F.lit(spec.n_items).alias("n_items"), "*", F.lit(whole).alias("planted_recovered"), F.lit(inside).alias("optimum_in_planted"), F.lit(seconds).alias("seconds"))
 
 
 def transactions_axis(spark: SparkSession, sizes: tuple[int, ...] = (5000, 10000, 20000, 40000, 80000), spec: SyntheticSpec | None = None) -> tuple[DataFrame, dict]:
@@ -33,6 +34,15 @@ def items_axis(spark: SparkSession, sizes: tuple[int, ...] = (1000, 10000, 20000
     return _axis(spark, [replace(spec or SyntheticSpec(n_tx=1000), n_items=n) for n in sizes], "n_items")
 
 
+def published_columns(run: DataFrame) -> DataFrame:
+    """One row for each point of an axis: the sizes |Q_k| and |P_k| and the least supports of the first three levels, and the invariants."""
+    sizes = [F.max(F.when(F.col("level") == k, F.col(c))).alias(f"{n}_{k}") for k in (1, 2, 3) for c, n in (("q_logical", "q"), ("p_size", "p"))]
+    least = [F.round(F.max(F.when(F.col("level") == k, F.col(f"min_support_{n}"))), 6).alias(f"min_support_{n}_{k}") for k in (1, 2, 3) for n in ("q", "p")]
+    out = run.groupBy("n_tx", "n_items").agg(*sizes, *least, F.max("planted_recovered").alias("planted_recovered"), F.max("optimum_in_planted").alias("optimum_in_planted"), F.max("seconds").alias("seconds"))
+    pairs = F.coalesce(F.col("q_2") == F.col("p_1") * (F.col("p_1") - 1) / 2, F.lit(True))
+    return out.withColumn("q_2_is_all_pairs_of_p_1", pairs).orderBy("n_tx", "n_items")
+
+
 def _axis(spark: SparkSession, specs: list[SyntheticSpec], axis: str) -> tuple[DataFrame, dict]:
     out, points = None, []
     for spec in specs:

@@ -7,6 +7,7 @@ executor costs one re-read and never a re-run of earlier levels.
 from __future__ import annotations
 
 import atexit
+import re
 import tempfile
 import uuid
 
@@ -16,12 +17,14 @@ _made: list[tuple[SparkSession, str]] = []
 
 
 def shared_root(spark: SparkSession) -> str:
-    """The shared folder: ``spark.checkpoint.dir`` where set, a temp folder else (local runs)."""
+    """The shared folder: ``spark.checkpoint.dir`` where set, a temp folder else (local masters only)."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
         known = spark.sparkContext._jsc.sc().getCheckpointDir()
         if known.isDefined():
             root = known.get()
+        elif not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         else:
             root = "file://" + tempfile.mkdtemp(prefix="sigrules-")
             spark.sparkContext.setCheckpointDir(root)
@@ -37,11 +40,17 @@ def fresh_path(spark: SparkSession, label: str) -> str:
     return path
 
 
-def materialize(df: DataFrame, label: str) -> DataFrame:
-    """Write ``df`` once as Parquet in the shared folder and return the read-back table."""
+def materialize(df: DataFrame, label: str, settle: bool = False) -> DataFrame:
+    """Write ``df`` once as Parquet in the shared folder and return the read-back table.
+
+    ``settle`` has the driver collect its garbage then, upon which Spark deletes the shuffle
+    files of plans that are done; else these stay on all executors until it happens to.
+    """
     spark = df.sparkSession
     path = fresh_path(spark, label)
     df.write.parquet(path)
+    if settle:
+        spark.sparkContext._jvm.System.gc()
     return spark.read.schema(df.schema).parquet(path)
 
 

@@ -140,7 +140,7 @@ def positive_rules_docs_toxic(spark, sf_dir):
 
 @query
 def generators_line_returnflag(spark, sf_dir):
-    return shown(engine.mine_significant(returned(spark, sf_dir), tau=20.0, k_max=2, reduce="generators").rules)
+    return shown(engine.mine_significant(returned(spark, sf_dir), tau=TAU95, k_max=2, reduce="generators").rules)
 
 
 @query
@@ -154,7 +154,7 @@ def all_conclusions_order_types(spark, sf_dir):
 @query
 def multi_item_conclusion(spark, sf_dir):
     b = Baskets.of(views.order_attrs(spark, sf_dir)).with_conclusion(items=["rf=R", "rf=A"])
-    return shown(exhaustive.exhaustive(b, "chi2", 1))
+    return shown(engine.mine_significant(b, tau=1.0, k_max=2).rules)
 
 
 @query
@@ -315,7 +315,7 @@ def rules_pages(spark, sf_dir):
 @query
 def rules_benchmarked(spark, sf_dir):
     b = Baskets.of(views.benchmarked(spark, sf_dir), keep=("leak",)).with_conclusion(expr=F.col("leak") == 1, name="leak")
-    return shown(engine.mine_significant(b, tau=100.0, k_max=1).rules)
+    return shown(engine.mine_significant(b, tau=30.0, k_max=1).rules)
 
 
 @query
@@ -332,7 +332,79 @@ def tightness_line_returnflag(spark, sf_dir):
 
 @query
 def planted_top_rule(spark, sf_dir):
-    return experiments.planted_run(spark, synth.SyntheticSpec(n_tx=2000, n_items=1000, n_patterns=300)).drop("wall_ms", "seconds")
+    return experiments.planted_run(spark, synth.SyntheticSpec()).drop("wall_ms", "seconds")
+
+
+@query
+def planted_doubled_weight(spark, sf_dir):
+    """The planted pattern's weight doubled and nothing else: support stays low, and levels grow."""
+    return experiments.planted_run(spark, synth.SyntheticSpec(n_tx=10000, planted_share=0.0), k_max=3).drop("wall_ms", "seconds")
+
+
+@query
+def experiment_transactions_axis(spark, sf_dir):
+    return experiments.published_columns(experiments.transactions_axis(spark)[0]).drop("seconds")
+
+
+@query
+def experiment_items_axis(spark, sf_dir):
+    return experiments.published_columns(experiments.items_axis(spark)[0]).drop("seconds")
+
+
+@query
+def significant_rules_replicated(spark, sf_dir):
+    """Millions of transactions: every order ten times over, as rows of their own."""
+    rows = synth.replicated(views.order_attrs(spark, sf_dir), 10)
+    b = Baskets.of(rows, keep=("o_orderpriority",)).with_conclusion(expr=F.col("o_orderpriority") == "1-URGENT", name="urgent")
+    return shown(engine.mine_significant(b, tau=10 * TAU95, k_max=2).rules)
+
+
+@query
+def top_rule_sample_start(spark, sf_dir):
+    return shown(engine.mine_top(toxic(spark, sf_dir), k_max=2, warm_start="sample").rules)
+
+
+@query
+def strict_top_rule_line_returnflag(spark, sf_dir):
+    """The best value alone: ties are cut off in strict mode, so which of them is shown isn't fixed."""
+    found = engine.mine_top(returned(spark, sf_dir), k_max=3, strict=True).rules
+    return found.agg(F.round(F.max("value"), 6).alias("value"))
+
+
+@query
+def all_measures_order_priority(spark, sf_dir):
+    """One mined run gives chi-squared, correlation and Gini index: each is a function of the first."""
+    found = engine.mine_significant(urgent(spark, sf_dir), tau=TAU95, k_max=2).rules
+    n, m, x, y = (F.col(c) for c in ("n", "m", "x", "y"))
+    share = m * (n - m) / F.pow(n.cast("double"), F.lit(3.0))
+    return shown(found, F.round(F.sqrt(F.col("value") / n), 6).alias("phi"), F.round(F.col("value") * share, 6).alias("gini"), F.round(ms.entropy_gain(n, m, x, y), 6).alias("entropy"))
+
+
+@query
+def expected_cells_order_priority(spark, sf_dir):
+    """Observed and expected numbers of the four cells of every item."""
+    level = exhaustive.exhaustive(urgent(spark, sf_dir), "chi2", 1)
+    n, m, x, y = (F.col(c).cast("double") for c in ("n", "m", "x", "y"))
+    cells = {"with_c": (y, x * m / n), "without_c": (x - y, x * (n - m) / n), "absent_c": (m - y, (n - x) * m / n), "absent": (n - m - x + y, (n - x) * (n - m) / n)}
+    return level.select(joined("items"), *(F.round(v, 6).alias(f"{part}_{k}") for k, pair in cells.items() for part, v in zip(("seen", "expected"), pair, strict=True)))
+
+
+@query
+def collective_against_bound(spark, sf_dir):
+    """Pairs of an item and the conclusion that are collectively strong, against rules at 95 %: numbers found, and in common."""
+    b = Baskets.of(views.order_attrs(spark, sf_dir))
+    target = "ty=PROMO"
+    strong = collective.mine_collective(b, 1.0, 2).filter(F.array_contains("items", target)).withColumn("items", F.array_except("items", F.array(F.lit(target))))
+    rules = engine.mine_significant(b.with_conclusion(items=[target]), tau=TAU95, k_max=1).rules
+    got = compare.compare_rule_sets(strong, rules)
+    return got.select("n_found", "n_truth", "n_common")
+
+
+@query
+def border_sizes_line_attrs(spark, sf_dir):
+    """Distinct points of the first two levels, and those on their border."""
+    points = exhaustive.exhaustive(returned(spark, sf_dir), "chi2", 2).select("x", "y").distinct()
+    return points.agg(F.count(F.lit(1)).alias("n_points")).crossJoin(search.border(points).agg(F.count(F.lit(1)).alias("n_border")))  # one row each
 
 
 @query

@@ -9,6 +9,7 @@ from sigrules.functions import bounds
 from sigrules.functions.measures import ConclusionDegenerateError
 from sigrules.operators import compare, conclusions, counting, engine, exhaustive, variance
 from sigrules.operators.baskets import Baskets, encode
+from sigrules.plans import experiments
 from sigrules.sources import synth, tables, views
 from sigrules.streaming import contingency
 
@@ -207,6 +208,27 @@ def test_planted_rule_is_recovered(spark):
     assert list(truth.assumption) in [sorted(r["items"]) for r in best]
 
 
+def test_generator_and_axes(spark):
+    spec = synth.SyntheticSpec(n_tx=800, n_items=200, n_patterns=100)
+    b, truth = synth.generate_planted(spark, spec)
+    sizes = [len(r["items"]) for r in b.rows.select("items").collect()]
+    assert len(sizes) == 800 and 15 < sum(sizes) / 800 < 23 and max(sizes) < 60
+    assert b.rows.exceptAll(synth.generate_planted(spark, spec)[0].rows.repartition(7)).isEmpty()
+    run, fit = experiments.transactions_axis(spark, (400, 800), spec)
+    rows = experiments.published_columns(run).collect()
+    assert [r.n_tx for r in rows] == [400, 800] and all(r.q_2_is_all_pairs_of_p_1 and r.optimum_in_planted and r.p_1 <= r.q_1 <= 200 for r in rows)
+    assert all(r.min_support_p_1 >= r.min_support_q_1 for r in rows) and set(fit) == {"r_squared", "log_slope"}
+    rows = experiments.published_columns(experiments.items_axis(spark, (200, 2000), spec)[0]).collect()
+    assert [r.n_items for r in rows] == [200, 2000] and all(r.optimum_in_planted for r in rows)
+
+
+def test_sampled_start_keeps_the_optimum(lines):
+    plain, warm = (engine.mine_top(lines, k_max=2, warm_start=w) for w in ("none", "sample"))
+    assert warm.tau == pytest.approx(plain.tau) and warm.trace.first().tau_before > 0
+    with pytest.raises(ValueError):
+        engine.mine_top(lines, warm_start="other")
+
+
 def test_readers_and_matrix(spark, tmp_path):
     (tmp_path / "b.txt").write_text("a b\n\nc a a\n")
     assert sorted(tuple(sorted(r["items"])) for r in tables.read_baskets(spark, str(tmp_path / "b.txt")).collect()) == [(), ("a", "a", "c"), ("a", "b")]
