@@ -28,7 +28,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from sigrules.llm import textnum as tn
-from sigrules.llm.batches import arrow_map
+from sigrules.llm.batches import arrow_map, free_name
 from sigrules.plans.storage import materialize
 
 MIN_WORDS = 50
@@ -97,16 +97,20 @@ def count_slice(data: np.ndarray, off: np.ndarray) -> dict[str, np.ndarray]:
     return out
 
 
+def row_key() -> Column:
+    return F.xxhash64("doc_id", "text", "lang", "source")
+
+
 def text_counts(docs: DataFrame) -> DataFrame:
-    """doc_id, lang, source and the counts of every whole text."""
-    schema = "doc_id long, lang string, source string, " + ", ".join(f"{c} long" for c in COUNTS)
-    texts = docs.select(F.col("doc_id").cast("long"), F.col("lang").cast("string"), F.col("source").cast("string"), F.coalesce("text", F.lit("")).alias("text"))
+    """doc_id, lang, source, row_id (of equal rows the same) and the counts of every whole text."""
+    schema = "doc_id long, lang string, source string, row_id long, " + ", ".join(f"{c} long" for c in COUNTS)
+    texts = docs.select(F.col("doc_id").cast("long"), F.col("lang").cast("string"), F.col("source").cast("string"), row_key().alias("row_id"), F.coalesce("text", F.lit("")).alias("text"))
 
     def count(batch):
-        for lo, hi, data, off in tn.text_slices(batch.column(3)):
+        for lo, hi, data, off in tn.text_slices(batch.column(4)):
             got = count_slice(data, off)
             part = batch.slice(lo, hi - lo)
-            yield pa.RecordBatch.from_arrays([*part.columns[:3], *(pa.array(got[c], pa.int64()) for c in COUNTS)], ["doc_id", "lang", "source", *COUNTS])
+            yield pa.RecordBatch.from_arrays([*part.columns[:4], *(pa.array(got[c], pa.int64()) for c in COUNTS)], ["doc_id", "lang", "source", "row_id", *COUNTS])
 
     return arrow_map(texts, count, schema)
 
@@ -196,7 +200,7 @@ def judge(docs: DataFrame, reach: float = REACH, min_group: int = MIN_GROUP) ->
         .withColumn("base_failed", base_failed())
         .withColumn("broken", broken)
         .withColumn("kept", ~F.col("base_failed") & (F.size("broken") == 0))
-        .select("doc_id", *COUNTS[:5], "base_failed", "kept", "broken", "lang", "source")
+        .select("doc_id", *COUNTS[:5], "base_failed", "kept", "broken", "lang", "source", "row_id")
     )
 
 
@@ -208,9 +212,8 @@ def rejections(judged: DataFrame) -> DataFrame:
 
 
 def keep_good(docs: DataFrame, **options) -> DataFrame:
-    """The rows of ``docs`` that pass, with all their columns.
-
-    Rejected rows are found by doc_id: every row of an id that fails goes.
-    """
-    bad = judge(docs, **options).filter(~F.col("kept")).select(F.col("doc_id").alias("bad_")).distinct()
-    return docs.join(bad, docs["doc_id"].eqNullSafe(bad["bad_"]), "left_anti")
+    """The rows of ``docs`` that pass, with all their columns; rows with equal or null ids are judged each."""
+    bad = judge(docs, **options).filter(~F.col("kept")).select("row_id").distinct()
+    key = free_name(docs, "row_id_")
+    keyed = docs.withColumn(key, row_key())
+    return keyed.join(bad.withColumnRenamed("row_id", key), key, "left_anti").select(*(F.col(f"`{c}`") for c in docs.columns))
