@@ -35,7 +35,8 @@ from sigrules.plans.storage import materialize
 class Rule:
     """A pattern; group ``part`` of a match must have ``least`` characters.
 
-    Every match holds ``sign``, which is read by Java and Python alike; empty: any text may match.
+    With ``until``, a span goes on to the next match of that pattern, and there is none
+    without one: two passes over a text, however many beginnings lack their end. Every match holds ``sign``, which is read by Java and Python alike; empty: any text may match.
     """
 
     kind: str
@@ -44,10 +45,23 @@ class Rule:
     part: int = 0
     sign: str = ""
     version: int = 1
+    until: str = ""
 
     def spans(self, text: str):
         if self.sign and not _compiled(self.sign).search(text):
             return
+        if self.until:
+            ends, at = _compiled(self.until).finditer(text), 0
+            stop = next(ends, None)
+            for m in _compiled(self.pattern).finditer(text):
+                while stop is not None and stop.start() < m.end():
+                    stop = next(ends, None)
+                if stop is None:
+                    return
+                if m.start() >= at:
+                    at = stop.end()
+                    yield m.start(), at
+            return
         for m in _compiled(self.pattern).finditer(text):
             if m.end(self.part) - m.start(self.part) >= self.least:
                 yield m.start(), m.end()
@@ -70,7 +84,7 @@ BASE_RULES = (
 )
 #: Further kinds; their prefixes and lengths follow the public formats of the credentials.
 MORE_RULES = (
-    Rule("private_key", r"-----BEGIN [A-Z ]*PRIVATE KEY(?: BLOCK)?-----(?s:.*?)-----END [A-Z ]*PRIVATE KEY(?: BLOCK)?-----", sign="-----BEGIN"),
+    Rule("private_key", r"-----BEGIN [A-Z ]{0,40}PRIVATE KEY(?: BLOCK)?-----", sign="-----BEGIN", until=r"-----END [A-Z ]{0,40}PRIVATE KEY(?: BLOCK)?-----"),
     Rule("jwt", r"\beyJ[A-Za-z0-9_-]{8,}\.eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}", sign="eyJ"),
     Rule("github", r"\b(?:gh[pousr]_[A-Za-z0-9]{36,}|github_pat_[A-Za-z0-9_]{40,})", sign="gh[pousr]_|github_pat_"),
     Rule("slack", r"\bxox[abprs]-[A-Za-z0-9-]{10,}", sign="xox[abprs]-"),
