@@ -35,51 +35,73 @@ def linked_components(
     postings: DataFrame,
     fits: Callable[[str, str], Column],
     verify: Callable[[DataFrame], DataFrame],
-    last: Callable[[DataFrame], DataFrame] | None = None,
-    screen: Callable[[DataFrame], DataFrame] | None = None,
+    screen: Callable[[DataFrame, bool], DataFrame] | None = None,
+    nearer: Callable[[str, str], Column] | None = None,
+    detail: DataFrame | None = None,
+    fits_detail: Callable[[str, str], Column] | None = None,
+    later: DataFrame | None = None,
+    last: DataFrame | None = None,
     star_rounds: int = 3,
     label: str = "links",
 ) -> DataFrame | None:
     """Components of the ids that share a key and pass an exact check; None without any link.
 
-    ``postings``: key, id and attributes. ``fits(x, y)``: a bound on the attributes of two
+    ``postings``: key, id, central, extent and attributes; central tells how much of an id
+    others have, too, and extent how long it is: in a group of near copies or of ids around
+    one passage, the one with the least of its own is most central, or else shortest, and
+    has most links. ``fits(x, y)``: a bound on the attributes of two
     aliased rows, true for every pair that can pass. ``verify``: (a, b) to those that pass.
-    ``last``: drops pairs of the last round, which come as (a, b, c = keys in common, x, y =
-    structs of a row of either side). ``screen``: a cheaper bound on the pairs (a, b), before
-    the check.
+    ``screen``: a cheaper bound on the pairs (a, b), before the check; told whether it is the last round. ``nearer``: what the
+    pivot chosen for an id has least of; else it is the one with the most keys in common.
+    ``detail``: id and further attributes, which meet the rows of the last round only, and
+    ``fits_detail`` a further bound for that round. ``later`` and ``last``: postings that the
+    rounds after the first and the last round are over instead.
 
-    The first rounds compare every id of a key with that key's pivot alone and check one
-    pivot for each id; later rounds pass over keys whose ids already are one component, and
-    choose other pivots. The last round makes all pairs of different components that share
-    a key and haven't been checked, so no link between components is missed.
+    The first rounds compare every id of a key with that key's pivot alone, its most central
+    id, and check one pivot for each id; later rounds pass over keys whose ids already are
+    one component, and draw the pivots. The last round makes the pairs of different components that share
+    a key, fit both bounds and haven't been checked, so no link between components is missed.
     """
-    attrs = [c for c in postings.columns if c not in ("key", "id")]
     labels = checked = None
     for k in range(star_rounds + 1):
+        if k == star_rounds and last is not None:
+            postings = last
+        elif k == 1 and later is not None:
+            postings = later
         if labels is None:
             now = postings.withColumn("comp", F.col("id"))
         else:
             now = postings.join(labels.withColumnRenamed("node", "id"), "id", "left").withColumn("comp", F.coalesce("comp", "id"))
-        pivot = F.min(F.struct(F.xxhash64("id", F.lit(k)).alias("o"), "id", *attrs, "comp"))
+        attrs = [c for c in postings.columns if c not in ("key", "id")]
+        order = F.xxhash64("id", F.lit(k)).alias("q")
+        rank = [order] if k else [(-F.col("central")).alias("p"), F.col("extent").alias("e"), order]
+        pivot = F.min(F.struct(*rank, "id", *attrs, "comp"))
         mixed = now.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), pivot.alias("p")).filter("lo <> hi")
-        x = now.alias("x")
         if k < star_rounds:
-            y = mixed.select("key", "p.*").alias("y")
+            x, y = now.alias("x"), mixed.select("key", "p.*").alias("y")
             met = x.join(y, F.col("x.key") == F.col("y.key")).filter((F.col("x.comp") != F.col("y.comp")) & fits("x", "y"))
-            pairs = met.groupBy(F.col("x.id").alias("a"), F.col("y.id").alias("b")).agg(F.count(F.lit(1)).alias("c"))
-            best = pairs.groupBy("a").agg(F.max(F.struct("c", "b")).alias("m")).select("a", "m.b")
+            if nearer is not None:
+                best = met.groupBy(F.col("x.id").alias("a")).agg(F.min(F.struct(nearer("x", "y").alias("far"), F.col("y.id").alias("b"))).alias("m"))
+            else:
+                pairs = met.groupBy(F.col("x.id").alias("a"), F.col("y.id").alias("b")).agg(F.count(F.lit(1)).alias("c"))
+                best = pairs.groupBy("a").agg(F.max(F.struct("c", "b")).alias("m"))
+            best = best.select("a", "m.b")
         else:
-            y = now.join(mixed.select("key"), "key", "left_semi").alias("y")
-            met = x.join(y, F.col("x.key") == F.col("y.key")).filter((F.col("x.id") < F.col("y.id")) & (F.col("x.comp") != F.col("y.comp")) & fits("x", "y"))
-            row = lambda t: F.first(F.struct(*(F.col(f"{t}.{c}") for c in attrs))).alias(t)
-            best = met.groupBy(F.col("x.id").alias("a"), F.col("y.id").alias("b")).agg(F.count(F.lit(1)).alias("c"), row("x"), row("y"))
-            best = last(best) if last else best
+            rows = now.join(mixed.select("key"), "key", "left_semi")
+            if detail is not None:
+                rows = rows.join(detail, "id")
+            rows = materialize(rows, f"{label}-open")
+            x, y = rows.alias("x"), rows.alias("y")
+            apart = (F.col("x.id") < F.col("y.id")) & (F.col("x.comp") != F.col("y.comp")) & fits("x", "y")
+            if fits_detail is not None:
+                apart &= fits_detail("x", "y")
+            best = x.join(y, (F.col("x.key") == F.col("y.key")) & apart).select(F.col("x.id").alias("a"), F.col("y.id").alias("b"))
         best = best.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
         if checked is not None:
             best = best.join(checked, ["a", "b"], "left_anti")
         if screen is not None:
-            best = screen(best)
-        best = materialize(best, f"{label}-pairs-{k}")
+            best = screen(best, k == star_rounds)
+        best = materialize(best, f"{label}-pairs-{k}", settle=True)
         if best.isEmpty():
             continue
         new = materialize(verify(best), f"{label}-{k}")

@@ -16,8 +16,11 @@ that can reach the threshold is made:
 
 Components come first by stars: each row of a column meets that column's pivot alone,
 and linked rows leave the product, so a group of thousands of near copies costs one
-check a row. The last product, over columns that still hold two components, is over
-all pairs; hence no link between components is missed, and none is needed within one.
+check a row. The last product is over columns that still hold two components; hence no
+link between components is missed, and none is needed within one. There each row also
+carries ``PARITY`` bits, the parities of its entries' hashes: two rows differ in at least
+as many entries as bits, so a pair with more unequal bits than entries it may differ in
+goes before it is made.
 
 Set entries are 59-bit hashes of n-grams, classes 64-bit hashes of sets.
 
@@ -28,6 +31,8 @@ component its name (a component of such rows alone has none); no rows give none.
 
 from __future__ import annotations
 
+from functools import reduce
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
@@ -35,7 +40,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from sigrules.llm import textnum as tn
-from sigrules.llm.batches import arrow_map, text_columns
+from sigrules.llm.batches import arrow_map, free_name, text_columns
 from sigrules.llm.components import linked_components
 from sigrules.plans.storage import materialize
 
@@ -45,6 +50,8 @@ PERCENT = 85
 CELLS = 1 << 20
 BLOCKS = 64
 STAR_ROUNDS = 2
+#: parity bits of a set
+PARITY = 1024
 #: so many 8-byte ids may be sent to all tasks
 MAX_SENT = 500_000
 U = np.uint64
@@ -114,20 +121,40 @@ def _class_keys(entries: np.ndarray, first: np.ndarray) -> np.ndarray:
     return tn.mix((run[first[1:]] - run[first[:-1]]) + np.diff(first).astype(U)).view(np.int64)
 
 
+def parities(entries: np.ndarray, first: np.ndarray, rows: int = 2048) -> np.ndarray:
+    """PARITY bits of each set as 64-bit words: the parity of the number of its entries that hash to the bit; ``rows`` sets at a time."""
+    n = len(first) - 1
+    cell = (tn.mix(entries) & U(PARITY - 1)).astype(np.int64)
+    out = np.zeros((n, PARITY // 64), np.int64)
+    for lo in range(0, n, rows):
+        hi = min(n, lo + rows)
+        own = tn.rows_of(first[lo : hi + 1] - first[lo]) * PARITY + cell[first[lo] : first[hi]]
+        odd = (np.bincount(own, minlength=(hi - lo) * PARITY) & 1).astype(np.uint8)
+        out[lo:hi] = np.packbits(odd.reshape(hi - lo, PARITY), axis=1).view(np.int64)
+    return out
+
+
+def row_key() -> Column:
+    return F.xxhash64(F.col("doc_id"), F.col("text"))
+
+
 def doc_sets(docs: DataFrame, levels, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
-    """doc_id, n (set size), cls (the set's key) and the entries that take part in the product."""
+    """doc_id, rid (the row's key), n (set size), cls (the set's key), the entries that take part in the product, and the parity bits."""
 
     def sets(batch):
-        for lo, hi, data, off in tn.text_slices(batch.column(1)):
+        for lo, hi, data, off in tn.text_slices(batch.column(2)):
             entries, first = ordered_sets(data, off, width, levels.value)
             n = np.diff(first)
             take = np.where(n > 0, _prefix(n, percent), 0)
             bounds = np.r_[0, np.cumsum(take)]
             at = np.repeat(first[:-1] - bounds[:-1], take) + np.arange(bounds[-1])
             lists = pa.ListArray.from_arrays(pa.array(bounds, pa.int32()), pa.array(entries[at].view(np.int64)))
-            yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), pa.array(n, pa.int32()), pa.array(_class_keys(entries, first)), lists], ["doc_id", "n", "cls", "lead"])
+            bits = parities(entries, first)
+            odd = pa.ListArray.from_arrays(pa.array(np.arange(len(n) + 1) * bits.shape[1], pa.int32()), pa.array(bits.ravel()))
+            ids = [c.slice(lo, hi - lo) for c in batch.columns[:2]]
+            yield pa.RecordBatch.from_arrays([*ids, pa.array(n, pa.int32()), pa.array(_class_keys(entries, first)), lists, odd], ["doc_id", "rid", "n", "cls", "lead", "odd"])
 
-    return arrow_map(text_columns(docs, F.col("doc_id").cast("long").alias("doc_id")), sets, "doc_id long, n int, cls long, lead array<long>")
+    return arrow_map(text_columns(docs, F.col("doc_id").cast("long").alias("doc_id"), row_key().alias("rid")), sets, "doc_id long, rid long, n int, cls long, lead array<long>, odd array<long>")
 
 
 def whole_sets(docs: DataFrame, sets: DataFrame, wanted: DataFrame, levels, width: int = WIDTH, max_sent: int = MAX_SENT) -> DataFrame:
@@ -199,7 +226,7 @@ def _need(n: Column, m: Column, percent: int) -> Column:
 
 def class_components(docs: DataFrame, sets: DataFrame, levels, width: int = WIDTH, percent: int = PERCENT, star_rounds: int = STAR_ROUNDS) -> DataFrame | None:
     """node, comp of every class that is linked with another; None if there are none."""
-    classes = sets.filter("n > 0").select("cls", "n", "lead").dropDuplicates(["cls"])
+    classes = sets.filter("n > 0").select("cls", "n", "lead", "odd").dropDuplicates(["cls"])
     classes = materialize(classes, "ngram-sets-once")
     entries = classes.select(F.col("cls").alias("id"), F.explode("lead").alias("key"))
     shared = entries.groupBy("key").agg(F.count(F.lit(1)).alias("c")).filter("c > 1")
@@ -207,8 +234,9 @@ def class_components(docs: DataFrame, sets: DataFrame, levels, width: int = WIDT
     # from here on, entries are ordered by how many classes' leading parts they stand in;
     # ``left``: entries of the class from this one on that another class has, too
     left = F.row_number().over(W.partitionBy("id").orderBy(F.desc("c"), F.desc("key"))).alias("left")
-    placed = met.select("key", "id", left)
-    product = materialize(placed.join(classes.select(F.col("cls").alias("id"), "n"), "id").select("key", "id", "n", "left"), "ngram-product")
+    central = F.sum(F.log2("c")).over(W.partitionBy("id")).alias("central")
+    placed = met.select("key", "id", left, central)
+    product = materialize(placed.join(classes.select(F.col("cls").alias("id"), "n"), "id").select("key", "id", "central", F.col("n").alias("extent"), "n", "left"), "ngram-product")
 
     def rest(size: Column) -> Column:
         return F.ceil(percent * size / 100.0 - 1e-9) - 1
@@ -222,7 +250,15 @@ def class_components(docs: DataFrame, sets: DataFrame, levels, width: int = WIDT
         """The overlap of the leading entries and the longest rest past the cut reach the threshold."""
         return overlap + F.greatest(rest(n), rest(m)) >= _need(n, m, percent)
 
-    def screen(pairs: DataFrame) -> DataFrame:
+    words = PARITY // 64
+    detail = classes.select(F.col("cls").alias("id"), *(F.col("odd")[k].alias(f"odd{k}") for k in range(words)))
+
+    def fits_detail(x: str, y: str) -> Column:
+        n, m = F.col(f"{x}.n"), F.col(f"{y}.n")
+        unequal = reduce(lambda a, b: a + b, (F.bit_count(F.col(f"{x}.odd{k}").bitwiseXOR(F.col(f"{y}.odd{k}"))) for k in range(words)))
+        return unequal <= n + m - 2 * _need(n, m, percent)
+
+    def screen(pairs: DataFrame, last: bool) -> DataFrame:
         wanted = pairs.select(F.col("a").alias("cls")).union(pairs.select("b")).distinct()
         leads = materialize(classes.join(wanted, "cls", "left_semi"), "ngram-leads")
         side = lambda t: leads.select(F.col("cls").alias(t), F.col("n").alias(f"n{t}"), F.col("lead").alias(f"lead{t}"))
@@ -241,30 +277,43 @@ def class_components(docs: DataFrame, sets: DataFrame, levels, width: int = WIDT
             every = every.union(more)
         return linked(pairs, every, percent)
 
-    return linked_components(product, fits, verify, screen=screen, star_rounds=star_rounds, label="ngram")
+    return linked_components(product, fits, verify, screen=screen, detail=detail, fits_detail=fits_detail, star_rounds=star_rounds, label="ngram")
 
 
 def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
-    """doc_id, n_shingles, component_id (the smallest doc_id reachable by links), class_id of every row."""
+    """doc_id, n_shingles, component_id (the smallest doc_id reachable by links), class_id and row_id of every row."""
     texts = text_columns(docs)
     levels = docs.sparkSession.sparkContext.broadcast(frequency_levels(texts, width))
     sets = materialize(doc_sets(docs, levels, width, percent), "ngram-classes")
     labels = class_components(docs, sets, levels, width, percent)
-    named = sets.select("doc_id", "n", "cls")
+    named = sets.select("doc_id", "rid", "n", "cls")
     if labels is not None:
         named = named.join(labels.withColumnRenamed("node", "cls"), "cls", "left").withColumn("comp", F.coalesce("comp", "cls"))
     else:
         named = named.withColumn("comp", F.col("cls"))
     full = named.filter("n > 0")
-    smallest = full.groupBy("comp").agg(F.min("doc_id").alias("component_id"))
-    joined = full.join(smallest, "comp")
-    done = joined.select("doc_id", F.col("n").cast("long").alias("n_shingles"), "component_id", F.col("cls").alias("class_id"))
-    bare = named.filter("n = 0").select("doc_id", F.lit(0).cast("long").alias("n_shingles"), F.col("doc_id").alias("component_id"), F.col("cls").alias("class_id"))
-    return done.unionByName(bare)
+    # written first: a join of two plain exchanges can be split where one component is huge
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("nameless"), "doc_id", "rid")).alias("first")
+    names = materialize(full.groupBy("comp").agg(first), "ngram-names")
+    ids = [F.col("cls").alias("class_id"), F.col("rid").alias("row_id")]
+    joined = full.join(names, "comp").select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.col("first.doc_id").alias("component_id"), *ids, F.col("first.rid").alias("first_row_id"))
+    bare = named.filter("n = 0").select("doc_id", F.lit(0).cast("long").alias("n_shingles"), F.col("doc_id").alias("component_id"), *ids, F.col("rid").alias("first_row_id"))
+    return joined.unionByName(bare)
 
 
 def keep_one(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
-    """One document of each component stays: the one with the smallest doc_id; rows keep their columns."""
-    found = jaccard_components(docs, width, percent)
-    gone = found.filter(F.col("doc_id") != F.col("component_id")).select(F.col("doc_id").alias("gone_")).distinct()
-    return docs.join(gone, docs["doc_id"] == gone["gone_"], "left_anti").dropDuplicates(["doc_id", "text"])
+    """One document of each component stays: the one with the smallest doc_id; rows keep their columns.
+
+    Rows equal in doc_id and text are one document: one of them stays, whatever their other
+    columns hold. Of rows with equal doc_id and other texts, each is judged for itself; rows
+    with a null doc_id come last in their component.
+    """
+    found = materialize(jaccard_components(docs, width, percent), "ngram-rows")
+    gone = found.filter(F.col("row_id") != F.col("first_row_id")).select("row_id").distinct()
+    again = materialize(found.groupBy("row_id").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").select("row_id").join(gone, "row_id", "left_anti"), "ngram-again")
+    key = free_name(docs, "row_id_")
+    keyed = docs.withColumn(key, row_key())
+    out = keyed.join(gone.union(again).withColumnRenamed("row_id", key), key, "left_anti")
+    if not again.isEmpty():
+        out = out.union(keyed.join(again.withColumnRenamed("row_id", key), key, "left_semi").select(*out.columns).dropDuplicates([key]))
+    return out.select(*(F.col(f"`{c}`") for c in docs.columns))

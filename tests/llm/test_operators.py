@@ -1,10 +1,12 @@
 """Every operator against a brute-force version, on odd rows and on the small table."""
 
 import collections
+import functools
 import hashlib
 import math
 import random
 import re
+import time
 import zlib
 
 import numpy as np
@@ -149,7 +151,9 @@ def test_plan_places_every_piece():
     rng = np.random.default_rng(4)
     counts = np.zeros(2049, np.int64)
     np.add.at(counts, np.minimum(2048, (rng.lognormal(6, 1, 4000)).astype(int) + 1), 1)
-    runs = packing.plan(counts)
+    runs, configured = packing.planned(counts)
+    # most sequences that hold no single full piece were begun by an optimised configuration
+    assert configured >= 0.6 * (sum(t for _, t in runs) - counts[2048]) and runs == packing.plan(counts)
     placed = np.zeros(2049, np.int64)
     for parts, times in runs:
         assert sum(v * c for v, c in parts) <= 2048
@@ -157,7 +161,7 @@ def test_plan_places_every_piece():
             placed[v] += c * times
     assert (placed == counts).all()
     total = int((counts * np.arange(2049)).sum())
-    assert sum(t for _, t in runs) <= max(-(-total // 2048) * 1.02, counts[1025:].sum())
+    assert sum(t for _, t in runs) <= max(-(-total // 2048) * 1.005 + 1, counts[1025:].sum())
 
 
 def test_line_dedup(spark, odd, none):
@@ -185,14 +189,85 @@ def test_line_pairs_meet_with_changed_words():
             x, y = " ".join(old), " ".join(new)
             if x != y and line_dedup.edit_distance_within(x, y, int(0.2 * max(len(x), len(y)))):
                 pairs.append((x, y))
-        flat = [" ".join(w.upper() if i % 2 else w for w in t.split(" ")) for pair in pairs for i, t in enumerate(pair)]
+        flat = [" ".join(re.sub("[a-z]", lambda c: c[0].upper(), w) if i % 2 else w for w in t.split(" ")) for pair in pairs for i, t in enumerate(pair)]
         found = list(textnum.text_slices(pa.array(flat)))
-        sets = []
+        sets, sims = [], []
         for _, _, data, off in found:
-            row, number, h, n_chars, (values, firsts) = line_dedup.normal_hashes(data, off)
+            row, number, h, n_chars, n_words, sim, odd, (values, firsts) = line_dedup.normal_hashes(data, off)
             sets += [set(values[firsts[k] : firsts[k + 1]].tolist()) for k in range(len(row))]
-        met = sum(not sets[2 * k].isdisjoint(sets[2 * k + 1]) for k in range(len(pairs)))
-        assert met >= 95, (n, met)
+            sims += sim.tolist()
+        shared = [not sets[2 * k].isdisjoint(sets[2 * k + 1]) for k in range(len(pairs))]
+        screened = [(sims[2 * k] ^ sims[2 * k + 1]).bit_count() <= line_dedup.RADIUS for k in range(len(pairs))]
+        assert sum(a and b for a, b in zip(shared, screened, strict=True)) >= 95, (n, sum(shared), sum(screened))
+
+
+def test_line_groups_against_all_pairs(spark, docs):
+    """Of all pairs of lines at similarity 0.8 or more, found by comparing every two, nearly all end up in one group, and no others do."""
+    rng = random.Random(3)
+    plain = [r.text for r in docs.select("text").collect()]
+    edited = []
+    for text in plain[:60]:
+        words = text.split(" ")
+        for _ in range(max(1, len(words) // 12)):
+            words[rng.randrange(len(words))] = rng.choice(("another", "word", "x", ""))
+        edited.append(" ".join(words))
+    table = spark.createDataFrame(list(enumerate(plain + edited)), "doc_id long, text string")
+    groups = line_dedup.line_groups(table, line_dedup.line_table(table)).select("h", "first.doc_id", "first.line").collect()
+    place = {r.h: (r.doc_id, r.line) for r in groups}
+    kinds = {}
+    for text in plain + edited:
+        for line in filter(None, (line_dedup._normal_lines(x, [0])[0] for x in text.split("\n"))):
+            for _, _, data, off in textnum.text_slices(pa.array([line])):
+                kinds[line] = int(line_dedup.normal_hashes(data, off)[2].view(np.int64)[0])
+    assert set(kinds.values()) == set(place)
+    by_length = sorted(kinds, key=len)
+    parent = {x: x for x in by_length}
+
+    def root(x):
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    together = total = 0
+    for i, x in enumerate(by_length):
+        for y in by_length[i + 1 :]:
+            if len(x) < 0.8 * len(y) - 1e-6:
+                break
+            if line_dedup.edit_distance_within(x, y, int(0.2 * len(y) + 1e-9)):
+                total += 1
+                together += place[kinds[x]] == place[kinds[y]]
+                parent[root(x)] = root(y)
+    assert total > 100 and together >= 0.95 * total, (together, total)
+    homes = collections.defaultdict(set)
+    for x in by_length:
+        homes[place[kinds[x]]].add(root(x))
+    assert all(len(v) == 1 for v in homes.values())  # what stands in one group is connected by similar pairs
+
+
+def test_near_agrees_with_the_distance():
+    rng = random.Random(8)
+    for _ in range(400):
+        x = [rng.choice(("a", "bc", "def", "ghij", "é")) for _ in range(rng.randint(0, 25))]
+        y = list(x)
+        for _ in range(rng.randint(0, 6)):
+            k = rng.randrange(len(y) + 1)
+            y[k : k + rng.randint(0, 2)] = [rng.choice(("a", "zz", "q"))] * rng.randint(0, 2)
+        a, b = " ".join(x), " ".join(y)
+        for most in (0, 2, 5, 12):
+            assert line_dedup.near(a, b, most) == line_dedup.edit_distance_within(a, b, most), (a, b, most)
+
+
+def test_simhash_sums_the_bits_of_words():
+    rng = random.Random(2)
+    lines = [" ".join("w" * rng.randint(1, 80) + str(rng.random()) for _ in range(n)) for n in (1, 2, 511, 512, 513, 1300, 7)]
+    for _, _, data, off in textnum.text_slices(pa.array(lines)):
+        s, e, first = textnum.words(data, off)
+        h, weight = textnum.span_hashes(data, s, e, textnum.LOWER_CODES), np.minimum(e - s, line_dedup.MOST_WEIGHT)
+        got = line_dedup.simhashes(h, e - s, first[:-1], first[1:])
+        for k in range(len(off) - 1):
+            own, w = h[first[k] : first[k + 1]], weight[first[k] : first[k + 1]]
+            bits = [2 * int(w[(own >> np.uint64(j) & np.uint64(1)).astype(bool)].sum()) > int(w.sum()) for j in range(64)]
+            assert np.unpackbits(got[k : k + 1].view(np.uint8)).astype(bool).tolist() == bits
 
 
 def test_line_dedup_of_changed_long_words(spark):
@@ -256,6 +331,26 @@ def test_ngram_components(which, request):
     assert len(got) == len(data)
 
 
+def test_keep_one_keeps_a_row_of_each_component(spark):
+    near = " ".join(f"w{k}" for k in range(80))
+    data = [(5, near, "a"), (3, near + " more", "b"), (None, near, "c"), (3, "another text of its own with some words", "d"), (3, "another text of its own with some words", "e"), (9, "", "f"), (10, None, "g"), (10, None, "h")]
+    df = spark.createDataFrame(data, "doc_id long, text string, row_id_ string")
+    got = ngram_join.keep_one(df, 5, 80)
+    assert got.columns == df.columns
+    kept = sorted((str(r.doc_id), r.row_id_) for r in got.collect())
+    assert [x for x, _ in kept] == ["10", "3", "3", "9"] and kept[1][1] == "b" and kept[2][1] in "de"
+
+
+def test_parity_bits_bound_the_difference():
+    rng = np.random.default_rng(4)
+    for n in (5, 100, 3000):
+        a = rng.integers(1, 1 << 62, n, dtype=np.uint64)
+        b = np.concatenate((a[: n * 9 // 10], rng.integers(1, 1 << 62, n // 5, dtype=np.uint64)))
+        bits = ngram_join.parities(np.concatenate((a, b)), np.array([0, len(a), len(a) + len(b)]))
+        unequal = int(np.bitwise_count(bits[0] ^ bits[1]).sum())
+        assert unequal <= len(set(a.tolist()) ^ set(b.tolist()))
+
+
 def test_ngram_edges(none, odd):
     assert ngram_join.jaccard_components(none).count() == 0
     kept = ngram_join.keep_one(odd, 5, 80)
@@ -318,6 +413,14 @@ def test_quality_fences_follow_the_group(spark):
     assert {r.measure: r.n_texts for r in quality_rules.rejections(judged).collect()} == dict.fromkeys(odd, 1)
 
 
+def test_keep_good_judges_rows(spark):
+    good = " ".join(f"word{k}" for k in range(80))
+    rows = [(1, good, "en", "a"), (1, "short", "en", "a"), (None, good, "en", "a"), (None, "short", None, None), (2, good, "en", "a"), (2, good, "en", "a"), (3, None, "en", "a")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string").withColumn("row_id_", F.lit("own"))
+    kept = quality_rules.keep_good(df)
+    assert kept.columns == df.columns and sorted((str(r.doc_id), r.text) for r in kept.collect()) == sorted([("1", good), ("None", good), ("2", good), ("2", good)])
+
+
 def test_html_extraction(spark):
     page = """<html><head><title>t</title></head><body><header><h1>Site</h1></header><div id="cookie-notice">We use cookies</div><div class="post-content"><h2>Head &amp; line</h2>
     <p>First <i>para</i>\n graph &eacute;<br>next</p><script>x="</p>"</script><ul><li>one<li>two</ul><form>Search</form><div class=ad>Buy</div><p>Last</div><div id="comments"><p>nice</p></div><footer>foot</footer>"""
@@ -331,7 +434,48 @@ def test_html_extraction(spark):
     assert got[3] == ("Text 3 of page 21\n\nmore 3", 25) and got[90] == got[91] == ("", 0) and got[92][0] == want
     assert {r.page_id: (r.text, r.n_chars) for r in html_extraction.extract(df, max_sent=-1).collect()} == got
     assert html_extraction.extract(df.filter("false")).count() == 0
-    assert html_extraction.fold(["<p", "#", "</p", "<p", "#", "</p", "<b"]) == [("+", "<p", "#", "</p"), "<b"]
+    signs, repeated, members = html_extraction.fold(["<p", "#", "<p", "#", "<b", "<b", "<i"], list(range(7)))
+    assert (signs, repeated, members) == (["<p", "#", "<b", "<i"], [True, True, True, False], [[0, 2], [1, 3], [4, 5], [6]])
+
+
+def test_pages_without_article_tags_are_read_by_their_expression(spark):
+    """The host's pages name nothing: which part is the article shows only in what varies, however the parts alternate."""
+    rng = random.Random(9)
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(rng.randint(2, 8)))
+    line = lambda n: " ".join(word() for _ in range(n))
+    rows, want = [], {}
+    for host in ("one.example.org", "my_two.example.org"):
+        for k in range(40):
+            blocks = [line(6)] + [line(rng.randint(8, 30)) for _ in range(rng.randint(1, 6))]
+            listed = [line(4) for _ in range(rng.randint(0, 3))]
+            body = f"<h2>{blocks[0]}</h2>" + "".join(f"<p>{x}</p>" for x in blocks[1:]) + ("<ul>" + "".join(f"<li>{x}" for x in listed) + "</ul>" if listed else "") + "<p>Told by the house</p>"
+            extra = f"<div class=q7><span>Seen {k} times</span></div>" if k % 3 else ""
+            html = f"<html><body><div class=a1><p>House of words</p></div>{extra}<div class=c9><div class=c3>{body}</div><div class=c4>{line(2)}</div></div><div class=z2><p>Imprint</p><p>Terms</p></div>"
+            rows.append((len(rows), f"http://{host}/a b/{k}" if host.startswith("my") else f"http://{host}/{k}", html))
+            want[len(rows) - 1] = "\n\n".join([*blocks, *listed])
+    df = spark.createDataFrame(rows, "page_id long, url string, html string").withColumn("host", F.lit("clash")).withColumn("salt", F.lit(1)).withColumn("wrapper", F.lit("x"))
+    for sent in (html_extraction.MAX_SENT, -1):
+        got = {r.page_id: r.text for r in html_extraction.extract(df, max_sent=sent).collect()}
+        assert got == want
+    raw = html_extraction.infer_wrappers(df).collect()
+    assert len(raw) == 2 and all('"<div.c3"' in r.wrapper for r in raw)
+    expression = html_extraction.Expression(raw[0].wrapper)
+    assert expression.signs[expression.region] == "<div.c3" and frozenset({"Told by the house"}) in expression.fixed
+
+
+def test_doubtful_names_stay_inside_an_article():
+    read = html_extraction.main_text
+    assert read("<article><div class=header><p>A first line.</p></div><p>b</p><div class=share><a href=x>Share it</a></div><div class=social>Much text of its own <a>x</a></div><math><mi>y</mi></math></article><div class=header>Site</div>") == "A first line.\n\nb\n\nMuch text of its own x\n\ny"
+    assert read("<main><p>a</p><div class='ad'>Buy</div><section id=comments><p>nice</p></section><form>q</form></main>") == "a"
+
+
+@pytest.mark.parametrize("run", ["<div></x>", "<div>", "<div>a", "<p>", "<a><b>", "<div class=a>t</div><div class=b>t</div>", "<", "</div>", "<ul><li>x", "<div><span>y</div>", "<!--", "a&", "<x y='", "<script>"])
+def test_broken_pages_take_linear_time(run):
+    html = run * (1_000_000 // len(run))
+    began = time.time()
+    page = html_extraction.Page(html)
+    html_extraction.main_text(html, html_extraction.Expression(html_extraction.Wrapper([page] * 3).to_json()))
+    assert time.time() - began < 20
 
 
 @pytest.mark.parametrize("planes", ["bit", "byte"])
@@ -380,6 +524,32 @@ def test_decontamination(spark, odd, none, sf):
     assert decontamination.clean_documents(odd, bench).count() == len(ODD)
 
 
+@pytest.mark.parametrize("words", [(6, 11), (12, 25), (26, 60), (61, 140)])
+def test_decontamination_recall_of_edited_items(words):
+    """Items within the similarity after a fifth of their words was changed, lost or added, at any place of a text."""
+    rng = random.Random(11)
+    word = lambda: "".join(rng.choice("abcdefghijklmnoprstuvé") for _ in range(rng.choice((2, 3, 4, 6, 9))))
+    common = [word() for _ in range(60)]
+    fresh = lambda: rng.choice(common) if rng.random() < 0.4 else word()
+    items = [(k, " ".join(fresh() for _ in range(rng.randint(*words)))) for k in range(120)]
+    index = decontamination.Index(items, decontamination.tables_for())
+    for rate, least in ((0.1, 0.95), (0.2, 0.88)):
+        texts, near = [], []
+        for _, text in items:
+            w = text.split()
+            for j in rng.sample(range(len(w)), max(1, round(rate * len(w)))):
+                w[j] = rng.choice((fresh(), word(), "", w[j] + " " + word()))
+            texts.append(" ".join([*(fresh() for _ in range(rng.randrange(90))), *w, *(fresh() for _ in range(40))]))
+            pattern = decontamination.Pattern(decontamination.normal_words(text)[1])
+            near.append(pattern.best(b" ".join(decontamination.normal_words(" ".join(w))[1]).decode()) <= 0.2 * len(pattern.text))
+        got = set()
+        for lo, _, data, off in textnum.text_slices(pa.array(texts)):
+            got |= {(lo + row, item) for row, item, *_ in index.matches(data, off, 0.8)}
+        wanted = [k for k in range(len(items)) if near[k]]
+        assert len(wanted) > 40 and sum((k, k) in got for k in wanted) >= least * len(wanted), (rate, len(wanted), sum((k, k) in got for k in wanted))
+        assert not {k for k, item in got if k != item}  # nothing but the item itself
+
+
 @pytest.mark.parametrize("head", [0, 300])
 def test_lm_base_and_lattice(odd, docs, none, head):
     path = _tokenizer_assets.path("piece_bpe_32k.model")
@@ -392,6 +562,29 @@ def test_lm_base_and_lattice(odd, docs, none, head):
         n, v = sum(c.values()), len(c)
         want = sorted((i or -1, held(i), len(ts), sum(c[t] > 0 for t in ts), n, round(sum(math.log10((c[t] + 0.5) / (n + 0.5 * (v + 1))) for t in ts), 4)) for i, ts in tokens)
         assert sorted((r.doc_id or -1, r.held_out, r.n_tokens, r.n_known, r.train_tokens, round(r.base_score, 4)) for r in got) == want
+        # the model's score, by spelling out all segmentations of the learned pieces
+        texts = df.select(F.coalesce(lm_scoring.held_out(F.col("doc_id")), F.lit(False)).alias("held"), F.coalesce("text", F.lit("")).alias("text"))
+        scores, byte_score = lm_scoring.estimate(lm_scoring.word_counts(texts), *lm_scoring.vocabulary_scores(path), rounds=1)
+        lattice = lm_scoring.Lattice(scores, byte_score)
+
+        @functools.cache
+        def mass(word):
+            """The probability of all ways to spell a word: each first piece, or its first character's bytes where no piece is that character."""
+            if not word:
+                return 1.0
+            found = sum(math.exp(scores[word[:k]]) * mass(word[k:]) for k in range(1, min(len(word), lattice.longest) + 1) if word[:k] in scores)
+            return found if word[0] in scores else found + math.exp(byte_score * len(word[0].encode())) * mass(word[1:])
+
+        e = c[None] / n
+        short = {r.text: r for r in data if 0 < len(r.text or "") < 4000}
+        want = {}
+        for text in short:
+            words = WORD.findall(low(text))
+            if all(len(w) < 30 for w in words):
+                want[text] = sum(math.log10((1 - e) * mass("▁" + w)) for w in words) + math.log10(e)
+        by_id = {r.doc_id: r.score for r in got}
+        checked = [(by_id[short[t].doc_id], v) for t, v in want.items() if short[t].doc_id is not None]
+        assert len(checked) >= 4 and all(x == pytest.approx(v, rel=1e-9) for x, v in checked)
         assert all(r.score < 0 for r in got)
     assert lm_scoring.score_texts(none, path).count() == 0
 
@@ -439,6 +632,33 @@ def test_secret_scan(odd, none):
     assert secret_scan.digest(secret_scan.findings(none, secret_scan.update_ledger(none))).count() == 0
 
 
+def test_private_keys_and_their_ends():
+    rule = next(r for r in secret_scan.RULES if r.kind == "private_key")
+    plain = re.compile(r"-----BEGIN [A-Z ]*PRIVATE KEY(?: BLOCK)?-----(?s:.*?)-----END [A-Z ]*PRIVATE KEY(?: BLOCK)?-----")
+    begin, end = "-----BEGIN RSA PRIVATE KEY-----", "-----END RSA PRIVATE KEY-----"
+    rng = random.Random(1)
+    for _ in range(200):
+        text = "".join(rng.choice((begin, end, "x\n", "-----END PRIVATE KEY BLOCK-----", "-----BEGIN PUBLIC KEY-----")) for _ in range(rng.randint(0, 9)))
+        assert list(rule.spans(text)) == [m.span() for m in plain.finditer(text)]
+    began = time.time()
+    assert not list(rule.spans(begin * 40_000)) and len(list(rule.spans(begin * 40_000 + end))) == 1
+    assert time.time() - began < 5
+
+
+def test_secrets_equal_plain_patterns_on_the_whole_table(docs):
+    assign = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.I | re.A)
+    got = {r.doc_id: r for r in secret_scan.digest(secret_scan.findings(docs, secret_scan.update_ledger(docs))).collect()}
+    for r in rows(docs):
+        text = r.text or ""
+        own = [(m.start(), 0, "assign", m.end()) for m in assign.finditer(text) if len(m[2]) >= 6]
+        own += [(m.start(), 1, "access", m.end()) for m in re.finditer("AKIA[A-Z0-9]+", text) if len(m[0]) >= 20]
+        own += [(m.start(), 2, "hex", m.end()) for m in re.finditer("[0-9a-f]+", text) if len(m[0]) >= 24]
+        base = ",".join(f"{k}:{a}:{b}" for a, _, k, b in sorted(own))
+        more = [(m, k) for k, rule in enumerate(secret_scan.RULES[3:], 3) for m in rule.spans(text)]
+        every = ",".join(f"{kind}:{a}:{b}" for a, _, kind, b in sorted(own + [(a, k, secret_scan.RULES[k].kind, b) for (a, b), k in more]))
+        assert got[r.doc_id].base_sha256 == hashlib.sha256(base.encode()).hexdigest() and got[r.doc_id].spans == every
+
+
 def test_ledger_scans_only_what_is_new(spark, tmp_path):
     path = str(tmp_path / "ledger")
     one = spark.createDataFrame([(1, "token = abcdef1"), (2, "token = abcdef1"), (3, "xoxb-1234567890ab")], "doc_id long, text string")
