@@ -76,7 +76,7 @@ def frequency_levels(texts: DataFrame, width: int = WIDTH) -> np.ndarray:
     def count(batches):
         table = np.zeros((2, CELLS), np.uint32)
         for batch in batches:
-            for lo, hi, data, off in tn.text_slices(batch.column(0), 4 << 20):
+            for lo, hi, data, off in tn.text_slices(batch.column(0), 2 << 20):
                 h, _ = _grams(data, off, width)
                 for row, cell in enumerate(_cells(h)):
                     table[row] += np.bincount(cell, minlength=CELLS).astype(np.uint32)
