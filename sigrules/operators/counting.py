@@ -1,8 +1,9 @@
 """Counting scans: x and y of every candidate, in four physical ways with equal results.
 
-``occurrence`` joins what stands in a transaction with its candidates; good for many items
-and sparse baskets. ``combinations`` (pairs only) makes the pairs that occur and never the
-candidates. ``bitmap`` intersects one bitmap per item and 32,768 transactions; good for few
+``occurrence`` joins what stands in a transaction with its candidates, for pairs with all
+else that stands there: pairs that occur are made one by one, and no candidates. It holds
+for baskets of any length. ``combinations`` (pairs only) makes a basket's pairs within its
+row; for short baskets. ``bitmap`` intersects one bitmap per item and 32,768 transactions; good for few
 items in dense baskets. ``trie`` sends candidates to every task, a bounded block in each scan.
 """
 
@@ -41,10 +42,10 @@ def pairs_by_combination(occ: DataFrame) -> DataFrame:
 
 
 def pairs_by_join(occ: DataFrame) -> DataFrame:
-    """The same by a self-join on the transaction."""
+    """The same by a self-join on the transaction: pairs stream through it, and are added up by two plain ids."""
     a, b = occ.alias("a"), occ.select("tid", F.col("sid").alias("other")).alias("b")
     met = a.join(b, "tid").filter(F.col("sid") < F.col("other"))
-    return met.select(F.array("sid", "other").alias("ids"), "w", "c").groupBy("ids").agg(*sums())
+    return met.groupBy("sid", "other").agg(*sums()).select(F.array("sid", "other").alias("ids"), "x", "y")
 
 
 def by_occurrence(occ: DataFrame, candidates: DataFrame, n_candidates: int) -> DataFrame:
