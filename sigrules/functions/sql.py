@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import SparkSession
+from itertools import combinations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql.functions import udtf
 
 _DIFF = "CAST(CAST(n AS DECIMAL(19,0)) * CAST(y AS DECIMAL(19,0)) - CAST(m AS DECIMAL(19,0)) * CAST(x AS DECIMAL(19,0)) AS DOUBLE)"
 _ARGS = "n BIGINT, m BIGINT, x BIGINT, y BIGINT"
@@ -27,3 +30,27 @@ def register(spark: SparkSession) -> list[str]:
     for name, (args, body) in _definitions().items():
         spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {name}({args}) RETURNS DOUBLE RETURN {body}")
     return list(_definitions())
+
+
+def publish(spark: SparkSession, rules: DataFrame, trace: DataFrame, prefix: str = "") -> list[str]:
+    """A mining result as temporary views, ``rules`` and ``level_trace`` with the prefix; returns their names."""
+    names = [f"{prefix}rules", f"{prefix}level_trace"]
+    for name, table in zip(names, (rules, trace), strict=True):
+        table.createOrReplaceTempView(name)
+    return names
+
+
+@udtf(returnType="itemset array<string>, k int")
+class ItemSubsets:
+    """item_subsets(items, k_max): every subset of a basket with one to k_max items, for use in SQL; null or empty baskets give none."""
+
+    def eval(self, items, k_max):
+        own = sorted({i for i in items or () if i is not None})
+        for k in range(1, min(k_max, len(own)) + 1):
+            for found in combinations(own, k):
+                yield list(found), k
+
+
+def register_udtfs(spark: SparkSession) -> list[str]:
+    spark.udtf.register("item_subsets", ItemSubsets)
+    return ["item_subsets"]

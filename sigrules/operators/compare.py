@@ -3,8 +3,10 @@
 from __future__ import annotations
 
 import math
+import uuid
+from collections.abc import Callable
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from sigrules.operators import engine
@@ -47,6 +49,27 @@ def fit_linearity(points: list[tuple[float, float]]) -> dict[str, float]:
     return {"r_squared": r2, "log_slope": slope}
 
 
+def cost(spark: SparkSession, run: Callable[[], object]) -> dict[str, int]:
+    """Jobs, stages, tasks, rows read and bytes shuffled of ``run``, from Spark's own records."""
+    sc, group = spark.sparkContext, f"cost-{uuid.uuid4().hex}"
+    sc.setJobGroup(group, "measured run")
+    try:
+        run()
+    finally:
+        sc.setJobGroup("", "")
+    sc._jsc.sc().listenerBus().waitUntilEmpty()
+    tracker = sc.statusTracker()
+    jobs = list(tracker.getJobIdsForGroup(group))
+    store = sc._jsc.sc().statusStore()
+    out = {"jobs": len(jobs), "stages": 0, "tasks": 0, "rows_read": 0, "shuffle_bytes": 0}
+    for stage in sorted({s for j in jobs if (info := tracker.getJobInfo(j)) for s in info.stageIds}):
+        found = store.lastStageAttempt(stage)
+        if found.status().toString() == "COMPLETE":
+            for name, value in (("stages", 1), ("tasks", found.numTasks()), ("rows_read", found.inputRecords()), ("shuffle_bytes", found.shuffleWriteBytes())):
+                out[name] += value
+    return out
+
+
 def ablation(baskets: Baskets, measure: str = "chi2", tau: float = 3.841458820694124, k_max: int = 2, min_support: float = 0.01) -> DataFrame:
     """Candidates counted per variant and level: bound on, bound off, one term only, top-1, warm top-1, support threshold."""
     enc = encode(baskets)

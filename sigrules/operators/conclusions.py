@@ -11,24 +11,45 @@ from sigrules.operators.baskets import Baskets
 from sigrules.plans.storage import materialize
 
 
-def mine_all_conclusions(baskets: Baskets, measure: str = "chi2", tau: float = 3.841458820694124, conclusions: list[str] | None = None, k_max: int = 1) -> DataFrame:
-    """conclusion, items, n, m, x, y, value: rules I => {c} with |I| up to k_max (1 or 2) for every given item c.
-
-    y of (I, c) is the support of I and c together, so one counting scan serves all
-    conclusions; itemsets of two are made from pairs that the bound promises only.
-    """
-    if k_max not in (1, 2):
-        raise ValueError("assumptions of one or two items")
+def _met(baskets: Baskets, conclusions: list[str] | None):
+    """What one counting scan gives for all conclusions: n, the long form, item sizes, the conclusions' sizes and places, and pairs that meet."""
     n = baskets.rows.agg(F.sum("w").alias("n")).first()["n"] or 0
     long = materialize(baskets.numbered().select("tid", "w", F.explode("items").alias("item")), "all-conclusions")
     sizes = materialize(long.groupBy("item").agg(F.sum("w").alias("x")), "item-counts")
     wanted = sizes if conclusions is None else sizes.filter(F.col("item").isin(conclusions))
     wanted = wanted.filter((F.col("x") > 0) & (F.col("x") < n)).select(F.col("item").alias("conclusion"), F.col("x").alias("m"))
     ends = long.join(wanted.select(F.col("conclusion").alias("item")), "item", "left_semi").select("tid", F.col("item").alias("conclusion"))
-    value = lambda: ms.MEASURES[measure].value(n, F.col("m"), F.col("x"), F.col("y"))
     met = long.join(ends, "tid").filter("item <> conclusion")
     y1 = met.groupBy("conclusion", "item").agg(F.sum("w").alias("y"))
     seen = y1.join(wanted, "conclusion").join(sizes, "item").select("conclusion", "item", "m", "x", "y")
+    return n, long, sizes, wanted, ends, y1, seen
+
+
+def mine_top_conclusions(baskets: Baskets, measure: str = "chi2", n_best: int = 1, conclusions: list[str] | None = None, k_max: int = 2) -> DataFrame:
+    """The n best rules over all conclusions, and those that tie with the last: one cutoff is shared, and raised early.
+
+    Pairs that meet give the cutoff its first value, so itemsets of a conclusion whose rules
+    are all weaker than another's are never made. Fewer than n pairs that meet leave it at 0.
+    """
+    n, *_, seen = _met(baskets, conclusions)
+    value = ms.MEASURES[measure].value(n, F.col("m"), F.col("x"), F.col("y"))
+    first = seen.select(value.alias("value")).orderBy(F.desc("value")).limit(n_best).collect()
+    tau = first[-1]["value"] * (1 - 1e-12) if len(first) == n_best else 0.0
+    rules = materialize(mine_all_conclusions(baskets, measure, tau, conclusions, k_max), "top-conclusions")
+    best = rules.orderBy(F.desc("value")).limit(n_best).agg(F.min("value").alias("least"))
+    return rules.join(F.broadcast(best), F.col("value") >= F.col("least") * (1 - 1e-12)).drop("least")  # best: one row
+
+
+def mine_all_conclusions(baskets: Baskets, measure: str = "chi2", tau: float = 3.841458820694124, conclusions: list[str] | None = None, k_max: int = 1) -> DataFrame:
+    """conclusion, items, n, m, x, y, value: rules I => {c} with |I| up to k_max (1 or 2) for every given item c.
+
+    y of (I, c) is the support of I and c together, so one counting scan serves all
+    conclusions; itemsets of two are made from pairs that the bound promises only.
+    """
+    if k_max not in (1, 2):
+        raise ValueError("assumptions of one or two items")
+    n, long, sizes, wanted, ends, y1, seen = _met(baskets, conclusions)
+    value = lambda: ms.MEASURES[measure].value(n, F.col("m"), F.col("x"), F.col("y"))
     # a pair that never meets has y = 0, and its value hangs on its two sizes alone: distinct sizes are
     # compared (at most twice as many pairs as rows of ``long``), and those that promise enough are filled
     promise = F.greatest(value(), bounds.superset_bound(measure, n, F.col("m"), F.col("x"), F.col("y"))) if k_max == 2 else value()

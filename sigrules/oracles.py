@@ -158,6 +158,13 @@ def oracle_sql() -> dict[str, str]:
     y AS (SELECT c.conclusion, i.item, count(*) AS y FROM items i JOIN items e ON i.tid = e.tid JOIN c ON c.conclusion = e.item WHERE i.item <> e.item GROUP BY ALL),
     l AS (SELECT c.conclusion, s.item AS items, n, m, x, coalesce(y, 0) AS y FROM c CROSS JOIN s CROSS JOIN n LEFT JOIN y ON y.conclusion = c.conclusion AND y.item = s.item WHERE s.item <> c.conclusion)
     SELECT conclusion, items, m, x, y, round({chi()}, 6) AS value FROM l WHERE {chi()} >= 1"""
+    out["top_rules_all_conclusions"] = f"""WITH {ORDER_ITEMS.replace('items AS', 'every AS')}, items AS MATERIALIZED (SELECT * FROM every WHERE regexp_matches(item, '^(ty|rf|seg)=')), o AS (SELECT count(*) AS n FROM orders),
+    c AS (SELECT item AS conclusion, tid FROM items WHERE item IN ('ty=ECONOMY', 'ty=PROMO', 'rf=R')), ms AS (SELECT conclusion, count(*) AS m FROM c GROUP BY conclusion),
+    sets AS (SELECT item AS items, item AS i, item AS j, tid FROM items UNION ALL SELECT a.item || '|' || b.item, a.item, b.item, a.tid FROM items a JOIN items b ON a.tid = b.tid AND a.item < b.item),
+    xs AS (SELECT items, i, j, count(*) AS x FROM sets GROUP BY ALL), ys AS (SELECT conclusion, items, count(*) AS y FROM sets JOIN c USING (tid) WHERE i <> conclusion AND j <> conclusion GROUP BY ALL),
+    l AS (SELECT ms.conclusion, xs.items, n, m, x, coalesce(y, 0) AS y FROM ms CROSS JOIN xs CROSS JOIN o LEFT JOIN ys ON ys.conclusion = ms.conclusion AND ys.items = xs.items WHERE i <> ms.conclusion AND j <> ms.conclusion),
+    v AS (SELECT *, {chi()} AS v FROM l), t AS (SELECT min(v) AS tau FROM (SELECT v FROM v ORDER BY v DESC LIMIT 5))
+    SELECT conclusion, items, m, x, y, round(v, 6) AS value FROM v, t WHERE v >= tau * (1 - 1e-12)"""
     out["multi_item_conclusion"] = f"""WITH base AS (SELECT 1), {ORDER_ITEMS.replace('items AS', 'every AS')},
     both_ AS (SELECT tid FROM every WHERE item IN ('rf=R', 'rf=A') GROUP BY tid HAVING count(DISTINCT item) = 2),
     u AS (SELECT o_orderkey AS tid, 1 AS w, CASE WHEN o_orderkey IN (SELECT tid FROM both_) THEN 1 ELSE 0 END AS c FROM orders),

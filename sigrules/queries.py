@@ -151,6 +151,13 @@ def all_conclusions_order_types(spark, sf_dir):
     return rules.select("conclusion", joined("items"), "m", "x", "y", F.round("value", 6).alias("value"))
 
 
+@query
+def top_rules_all_conclusions(spark, sf_dir):
+    b = Baskets.of(views.order_attrs(spark, sf_dir)).only(pattern="^(ty|rf|seg)=")
+    rules = conclusions.mine_top_conclusions(b, n_best=5, conclusions=["ty=ECONOMY", "ty=PROMO", "rf=R"], k_max=2)
+    return rules.select("conclusion", joined("items"), "m", "x", "y", F.round("value", 6).alias("value"))
+
+
 @query
 def multi_item_conclusion(spark, sf_dir):
     b = Baskets.of(views.order_attrs(spark, sf_dir)).with_conclusion(items=["rf=R", "rf=A"])

@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from sigrules.baselines import collective, search, support
-from sigrules.functions import bounds
+from sigrules.functions import bounds, sql
 from sigrules.functions.measures import ConclusionDegenerateError
 from sigrules.operators import compare, conclusions, counting, engine, exhaustive, variance
 from sigrules.operators.baskets import Baskets, encode
@@ -253,3 +253,64 @@ def test_stream_equals_batch(spark, sf, tmp_path):
     q.stop()
     batch = contingency.stream_contingency(shape(events), *args, window="1 day")
     assert sorted(map(tuple, spark.sql("select * from cells").collect())) == sorted(map(tuple, batch.collect()))
+
+
+def test_top_rules_over_all_conclusions(spark, sf):
+    b = Baskets.of(views.order_attrs(spark, sf)).only(pattern="^(ty|rf|seg)=")
+    every = conclusions.mine_all_conclusions(b, tau=0.0, k_max=2).collect()
+    best = sorted((r.value for r in every), reverse=True)[:4]
+    got = conclusions.mine_top_conclusions(b, n_best=4, k_max=2).collect()
+    assert sorted((r.value for r in got), reverse=True)[:4] == pytest.approx(best) and min(r.value for r in got) == pytest.approx(best[-1])
+    assert conclusions.mine_top_conclusions(Baskets(b.rows.filter("false")), n_best=2).count() == 0
+
+
+def test_sinks_views_and_costs(spark, lines, tmp_path):
+    result = {}
+    cost = compare.cost(spark, lambda: result.update(r=engine.mine_top(lines, n_best=5, k_max=2)))
+    assert cost["jobs"] > 3 and cost["stages"] >= cost["jobs"] // 2 and cost["tasks"] >= cost["stages"] and cost["shuffle_bytes"] > 0 and cost["rows_read"] > 0
+    rules = result["r"].rules
+    for fmt in ("parquet", "json", "csv"):
+        tables.write_rules(rules, str(tmp_path / fmt), fmt)
+    assert spark.read.parquet(str(tmp_path / "parquet")).count() == spark.read.json(str(tmp_path / "json")).count() == spark.read.csv(str(tmp_path / "csv"), header=True).count() == rules.count()
+    with pytest.raises(ValueError):
+        tables.write_rules(rules, str(tmp_path / "x"), "xml")
+    names = sql.publish(spark, rules, result["r"].trace, "t_")
+    assert spark.sql(f"SELECT max(level) FROM {names[1]}").first()[0] == 2 and spark.table(names[0]).count() == rules.count()
+    sql.register_udtfs(spark)
+    got = spark.sql("SELECT itemset, k FROM item_subsets(array('b', 'a', null, 'a'), 2)").collect()
+    assert sorted((r.k, r.itemset) for r in got) == [(1, ["a"]), (1, ["b"]), (2, ["a", "b"])]
+    assert spark.sql("SELECT * FROM item_subsets(cast(null as array<string>), 2)").count() == 0
+
+
+def test_remining_a_stream(spark, tmp_path):
+    rows = [(k, ["a", "b"] if k % 3 else ["b"], int(k % 3 > 0)) for k in range(30)]
+    df = spark.createDataFrame(rows, "tid long, items array<string>, label int")
+    df.write.parquet(str(tmp_path / "in"))
+    seen = []
+
+    def mine(batch):
+        b = Baskets.of(batch, keep=("label",)).with_conclusion(expr=F.col("label") == 1)
+        seen.append({"".join(r["items"]): r["value"] for r in engine.mine_top(b, k_max=1).rules.collect()})
+
+    q = contingency.remine(tables.stream_table(spark, str(tmp_path / "in"), df.schema), mine, str(tmp_path / "check"))
+    q.processAllAvailable()
+    q.stop()
+    assert seen and seen[-1]["a"] == pytest.approx(30.0)
+
+
+def test_streamed_sessions_equal_batch(spark, sf, tmp_path):
+    events = tables.read_table(spark, sf, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    events.write.parquet(str(tmp_path / "in"))
+    stream = contingency.session_baskets(tables.stream_table(spark, str(tmp_path / "in"), events.schema), "6 hours", "1 hour")
+    q = stream.writeStream.format("memory").queryName("sessions").outputMode("append").start()
+    q.processAllAvailable()
+    q.stop()
+    key = lambda r: (r["user_id"], r["start"], tuple(r["items"]), r["n_events"])
+    batch = set(map(key, contingency.session_baskets(events, "6 hours").collect()))
+    got = list(map(key, spark.sql("select * from sessions").collect()))
+    last = events.agg(F.max("ts")).first()[0]
+    # a session is given out once the watermark has passed its end
+    import datetime
+
+    closed = {key(r) for r in contingency.session_baskets(events, "6 hours").collect() if r["stop"] <= last - datetime.timedelta(hours=1)}
+    assert set(got) <= batch and len(got) == len(set(got)) and closed <= set(got)
