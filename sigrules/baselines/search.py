@@ -23,7 +23,9 @@ def mine_best_first(baskets: Baskets, measure: str = "chi2", n_best: int = 1, ba
     An itemset is extended by items after its last one, so each is met once; what stands
     beside the nodes in their transactions is counted, so no candidates are made. Only the
     n best and the itemsets whose bounds reach the n-th best value come to the driver: the
-    heap of open nodes, which every best-first search keeps. An empty table gives no rule.
+    heap of open nodes, which every best-first search keeps. A table without a transaction
+    that holds the conclusion, or without one that lacks it, raises ConclusionDegenerateError.
+    Of itemsets that tie with the n-th best value, those met first are kept.
     """
     enc = encode(baskets)
     n, m, scalar = enc.n, enc.m, ms.MEASURES[measure].scalar
@@ -79,7 +81,8 @@ def border(points: DataFrame) -> DataFrame:
     """Points (x, y) that no other dominates: for no other is x - y no larger and y no smaller, or the reverse.
 
     The optimum of a measure that grows with y and falls with x - y, or the other way
-    round, is one of them. One pass by a running maximum over the distinct points.
+    round, is one of them. One pass by a running maximum over the distinct points. Repeated
+    points count once; no points give none.
     """
     flat = points.select("x", "y").distinct().withColumn("rest", F.col("x") - F.col("y"))
     top = flat.groupBy("rest").agg(F.max("y").alias("y"))
@@ -123,7 +126,10 @@ def mine_border(level: DataFrame, measure: str, n: int, m: int) -> DataFrame:
 
 
 def best_range(df: DataFrame, attribute: str, condition, measure: str = "chi2", width: float = 1.0) -> DataFrame:
-    """All ranges [lo, hi] of an attribute's buckets with x, y and value, best first: n * n over buckets, not rows."""
+    """All ranges [lo, hi] of an attribute's buckets with x, y and value, best first: n * n over buckets, not rows.
+
+    Rows with a null attribute or condition are left out; ties are ordered by their limits; no rows give no ranges.
+    """
     rows = df.select(F.floor(F.col(attribute) / width).cast("long").alias("b"), condition.cast("long").alias("c")).filter("b is not null and c is not null")
     buckets = materialize(rows.groupBy("b").agg(F.count(F.lit(1)).alias("x"), F.sum("c").alias("y")), "range-buckets")
     total = buckets.agg(F.sum("x").alias("n"), F.sum("y").alias("m")).first()
@@ -135,7 +141,10 @@ def best_range(df: DataFrame, attribute: str, condition, measure: str = "chi2",
 
 
 def best_region(df: DataFrame, first: str, second: str, condition, measure: str = "chi2", width1: float = 1.0, width2: float = 1.0) -> DataFrame:
-    """The same for rectangles of two attributes: pairs of column ranges of the grid, with row ranges from running sums."""
+    """The same for rectangles of two attributes: pairs of column ranges of the grid, with row ranges from running sums.
+
+    Rows with a null in either attribute or the condition are left out.
+    """
     rows = df.select(F.floor(F.col(first) / width1).cast("long").alias("a"), F.floor(F.col(second) / width2).cast("long").alias("b"), condition.cast("long").alias("c")).na.drop()
     grid = materialize(rows.groupBy("a", "b").agg(F.count(F.lit(1)).alias("x"), F.sum("c").alias("y")), "region-grid")
     total = grid.agg(F.sum("x").alias("n"), F.sum("y").alias("m")).first()

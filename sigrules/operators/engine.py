@@ -191,7 +191,12 @@ def _ready(baskets: Baskets | Encoded) -> Encoded:
 
 
 def mine_significant(baskets: Baskets | Encoded, measure: str = "chi2", tau: float | None = None, confidence_level: float | None = None, k_max: int | None = K_MAX, **options) -> MiningResult:
-    """All rules whose measure reaches the cutoff, given itself or as a confidence level of chi-squared."""
+    """All rules whose measure reaches the cutoff, given itself or as a confidence level of chi-squared.
+
+    The cutoff is inclusive. Transactions with a null condition are left out, null items are
+    none; a table in which all or no transactions hold the conclusion (an empty one, too)
+    raises ConclusionDegenerateError. Rules with value 0 are never given out.
+    """
     if (tau is None) == (confidence_level is None):
         raise ValueError("give tau or confidence_level")
     if tau is None:
@@ -200,7 +205,10 @@ def mine_significant(baskets: Baskets | Encoded, measure: str = "chi2", tau: flo
 
 
 def mine_top(baskets: Baskets | Encoded, measure: str = "chi2", n_best: int = 1, k_max: int | None = K_MAX, warm_start: str = "none", ties: str = "all", **options) -> MiningResult:
-    """The n best rules: the cutoff rises to the n-th best value so far. ``ties``: all, shortest or one."""
+    """The n best rules: the cutoff rises to the n-th best value so far. ``ties``: all, shortest or one.
+
+    Fewer than n rules give all there are; nulls and empty tables as in ``mine_significant``.
+    """
     enc = _ready(baskets)
     state = TauState(0.0, n_best)
     if warm_start not in ("none", "greedy", "sample"):

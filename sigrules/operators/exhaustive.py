@@ -17,9 +17,9 @@ def sub_itemsets(items: Column, k_max: int) -> Column:
 
 
 def exhaustive(baskets: Baskets, measure: str = "chi2", k_max: int = 2) -> DataFrame:
-    """items, n, m, x, y, value of every itemset that occurs."""
+    """items, n, m, x, y, value of every itemset that occurs; an empty table has none."""
     total = baskets.rows.agg(F.sum("w").alias("n"), F.sum(F.col("w") * F.col("c")).alias("m")).first()
-    n, m = total["n"], total["m"]
+    n, m = total["n"] or 0, total["m"] or 0
     sets = baskets.rows.select("w", "c", F.explode(sub_itemsets(F.array_sort("items"), k_max)).alias("items"))
     counted = sets.groupBy("items").agg(F.sum("w").alias("x"), F.sum(F.col("w") * F.col("c")).alias("y"))
     return counted.select("items", F.lit(n).cast("long").alias("n"), F.lit(m).cast("long").alias("m"), "x", "y", ms.MEASURES[measure].value(n, m, F.col("x"), F.col("y")).alias("value"))

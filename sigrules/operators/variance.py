@@ -20,7 +20,8 @@ def mine_variance(baskets: Baskets, tau: float | None = None, n_best: int | None
     """Itemsets by interclass variance of ``nu``.
 
     ``exact`` sorts each itemset's values; ``bucketed`` adds up a fixed number of buckets
-    first, and sorts only what these can't decide (two tiers).
+    first, and sorts only what these can't decide (two tiers). Transactions with a null nu
+    are left out; an empty table gives no rules; sides without transactions have value 0.
     """
     if (tau is None) == (n_best is None):
         raise ValueError("give tau or n_best")

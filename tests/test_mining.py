@@ -102,8 +102,7 @@ def messy(spark):
     return spark.createDataFrame(rows, "tid long, items array<string>, label int, w long"), {k: v for k, v in truth.items() if v[0]}
 
 
-@pytest.mark.parametrize("strategy", ["combinations", "occurrence", "bitmap", "trie"])
-@pytest.mark.parametrize("block", [200_000, 7])
+@pytest.mark.parametrize("strategy,block", [("combinations", 200_000), ("occurrence", 200_000), ("occurrence", 0), ("bitmap", 200_000), ("trie", 200_000), ("trie", 7)])
 def test_counts_with_repeated_tids_and_weights(messy, strategy, block, monkeypatch):
     df, truth = messy
     monkeypatch.setattr(counting, "BROADCAST_ROWS", block)
@@ -314,3 +313,18 @@ def test_streamed_sessions_equal_batch(spark, sf, tmp_path):
 
     closed = {key(r) for r in contingency.session_baskets(events, "6 hours").collect() if r["stop"] <= last - datetime.timedelta(hours=1)}
     assert set(got) <= batch and len(got) == len(set(got)) and closed <= set(got)
+
+
+def test_empty_tables(spark):
+    none = spark.createDataFrame([], "tid long, items array<string>, label int, v double, u double")
+    b = Baskets.of(none, keep=("label",)).with_conclusion(expr=F.col("label") == 1)
+    for run in (lambda: engine.mine_top(b), lambda: engine.mine_significant(b, tau=1.0), lambda: search.mine_best_first(b)):
+        with pytest.raises(ConclusionDegenerateError):
+            run()
+    assert exhaustive.exhaustive(b).count() == 0 and support.mine_frequent(b, 0.1, 2).itemsets.count() == 0
+    assert collective.mine_collective(b, 1.0, 3).count() == 0 and conclusions.mine_all_conclusions(b, tau=1.0, k_max=2).count() == 0
+    points = spark.createDataFrame([], "x long, y long")
+    assert search.border(points).count() == 0 and search.hull(points).count() == 0
+    assert search.best_range(none, "v", F.col("label") == 1).count() == 0 and search.best_region(none, "v", "u", F.col("label") == 1).count() == 0
+    v = Baskets.of(none, nu="v")
+    assert variance.mine_variance(v, tau=0.1).rules.count() == 0 and variance.mine_variance(v, n_best=2, bound="bucketed").rules.count() == 0
