@@ -73,19 +73,22 @@ def linked_components(
         else:
             now = postings.join(labels.withColumnRenamed("node", "id"), "id", "left").withColumn("comp", F.coalesce("comp", "id"))
         attrs = [c for c in postings.columns if c not in ("key", "id")]
-        order = F.xxhash64("id", F.lit(k)).alias("q")
-        rank = [order] if k else [(-F.col("central")).alias("p"), F.col("extent").alias("e"), order]
-        pivot = F.min(F.struct(*rank, "id", *attrs, "comp"))
-        mixed = now.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), pivot.alias("p")).filter("lo <> hi")
+        # one number is the order, and plain columns are taken by it: no rows are sorted to find the pivots
+        drawn = F.xxhash64("id", F.lit(k))
+        least = (F.lit(1 << 20) - F.least(F.floor(F.col("central") * 512), F.lit(1 << 20))) * F.lit(1 << 42)
+        order = drawn if k else least + F.least(F.col("extent").cast("long"), F.lit((1 << 17) - 1)) * F.lit(1 << 25) + drawn.bitwiseAND(F.lit((1 << 25) - 1))
+        pivot = [F.min_by(c, order).alias(f"p_{c}") for c in ("id", *attrs, "comp")]
+        mixed = now.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), *pivot).filter("lo <> hi")
         if k < star_rounds:
-            x, y = now.alias("x"), mixed.select("key", "p.*").alias("y")
+            x, y = now.alias("x"), mixed.select("key", *(F.col(f"p_{c}").alias(c) for c in ("id", *attrs, "comp"))).alias("y")
             met = x.join(y, F.col("x.key") == F.col("y.key")).filter((F.col("x.comp") != F.col("y.comp")) & fits("x", "y"))
             if nearer is not None:
-                best = met.groupBy(F.col("x.id").alias("a")).agg(F.min(F.struct(nearer("x", "y").alias("far"), F.col("y.id").alias("b"))).alias("m"))
+                far = nearer("x", "y") * F.lit(1 << 48) + F.xxhash64("y.id").bitwiseAND(F.lit((1 << 48) - 1))
+                best = met.groupBy(F.col("x.id").alias("a")).agg(F.min_by(F.col("y.id"), far).alias("b"))
             else:
                 pairs = met.groupBy(F.col("x.id").alias("a"), F.col("y.id").alias("b")).agg(F.count(F.lit(1)).alias("c"))
-                best = pairs.groupBy("a").agg(F.max(F.struct("c", "b")).alias("m"))
-            best = best.select("a", "m.b")
+                near = F.col("c") * F.lit(1 << 40) + F.xxhash64("b").bitwiseAND(F.lit((1 << 40) - 1))
+                best = pairs.groupBy("a").agg(F.max_by("b", near).alias("b"))
         else:
             rows = now.join(mixed.select("key"), "key", "left_semi")
             if detail is not None:
