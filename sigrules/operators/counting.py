@@ -1,8 +1,10 @@
-"""Counting scans: x and y of every candidate, in four physical ways with equal results.
+"""Counting scans: x and y of every candidate, in five physical ways with equal results.
 
 ``occurrence`` joins what stands in a transaction with its candidates, for pairs with all
 else that stands there: pairs that occur are made one by one, and no candidates. It holds
-for baskets of any length. ``combinations`` (pairs only) makes a basket's pairs within its
+for baskets of any length. ``blocks`` (pairs only) deals the items into blocks and adds up
+the pairs of two blocks in one task, so neither single pairs nor sums of them travel, and
+only those that matter leave it. ``combinations`` (pairs only) makes a basket's pairs within its
 row; for short baskets. ``bitmap`` intersects one bitmap per item and 32,768 transactions; good for few
 items in dense baskets. ``trie`` sends candidates to every task, a bounded block in each scan.
 """
@@ -12,13 +14,22 @@ from __future__ import annotations
 from collections import defaultdict
 from itertools import combinations
 
+import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from sigrules.plans.storage import materialize
 
 BROADCAST_ROWS = 200_000
+#: items of a block on average: a task holds a table of two blocks' pairs
+BLOCK_ITEMS = 3000
+#: occurrences that are cut into blocks, and that are counted, at once; pairs that are made at once
+CHUNK, MERGED, SLICE = 4_000_000, 1_000_000, 2_000_000
+#: float64 sums of weights are whole up to here
+EXACT = 1 << 53
 
 
 def sums():
@@ -48,6 +59,171 @@ def pairs_by_join(occ: DataFrame) -> DataFrame:
     return met.groupBy("sid", "other").agg(*sums()).select(F.array("sid", "other").alias("ids"), "x", "y")
 
 
+def _pack(values: np.ndarray, press: zstandard.ZstdCompressor) -> bytes:
+    """16-bit numbers, low bytes before high ones."""
+    return press.compress(values.astype("<u2").view(np.uint8).reshape(-1, 2).T.tobytes())
+
+
+def _unpack(raw: bytes) -> np.ndarray:
+    both = np.frombuffer(zstandard.decompress(raw), np.uint8).reshape(2, -1).astype(np.int64)
+    return both[0] | both[1] << 8
+
+
+def _cut_into_blocks(batches, n_blocks: int):
+    """Transactions in order of tid as (pair of blocks, both blocks' counts and items for each transaction, weights, conclusions)."""
+    press = zstandard.ZstdCompressor(level=3)
+    names = ["first", "second", "n_first", "i_first", "n_second", "i_second", "w", "c"]
+
+    def cut(tid, block, no, w, c):
+        new = np.flatnonzero(np.r_[True, tid[1:] != tid[:-1]])
+        row = np.repeat(np.arange(len(new)), np.diff(np.r_[new, len(tid)]))
+        order = np.lexsort((no, row, block))
+        row, no = row[order], no[order]
+        edge = np.searchsorted(block[order], np.arange(n_blocks + 1))
+        packed = [(_pack(np.bincount(row[a:b], minlength=len(new)), press), _pack(no[a:b], press)) if b > a else None for a, b in zip(edge[:-1], edge[1:], strict=True)]
+        held = press.compress(w[new].astype("<i8").tobytes()), press.compress(c[new].astype(np.uint8).tobytes())
+        for i in range(n_blocks):
+            rows = [(i, j, *packed[i], *packed[j], *held) for j in range(i, n_blocks) if packed[i] and packed[j]]
+            if rows:
+                yield pa.RecordBatch.from_arrays([pa.array(v, pa.int32() if k < 2 else pa.binary()) for k, v in enumerate(zip(*rows, strict=True))], names)
+
+    held, size = [], 0
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        held.append([column.to_numpy(zero_copy_only=False) for column in batch.columns])
+        size += batch.num_rows
+        if size > CHUNK:
+            columns = [np.concatenate(v) for v in zip(*held, strict=True)]
+            # the last transaction may go on in the next batch
+            end = int(np.flatnonzero(columns[0] != columns[0][-1])[-1]) + 1 if columns[0][0] != columns[0][-1] else 0
+            if end:
+                yield from cut(*(v[:end] for v in columns))
+            held, size = [[v[end:] for v in columns]], len(columns[0]) - end
+    if size:
+        yield from cut(*(np.concatenate(v) for v in zip(*held, strict=True)))
+
+
+def _add_pairs(table: np.ndarray, row: np.ndarray, item: np.ndarray, counts: np.ndarray, others: np.ndarray, weight: np.ndarray | None) -> None:
+    """Add to table[item, other] the transactions (rows) that hold both."""
+    start = np.r_[0, np.cumsum(counts)[:-1]]
+    met = counts[row] > 0
+    order = np.argsort(item[met].astype(np.uint16), kind="stable")  # items in order: sums fall near each other
+    row, item = row[met][order], item[met][order]
+    reach = counts[row]
+    ends, width = np.cumsum(reach), table.shape[1]
+    at = 0
+    while at < len(row):
+        done = ends[at - 1] if at else 0
+        to = max(at + 1, int(np.searchsorted(ends, done + SLICE, "right")))
+        own, low, high = reach[at:to], int(item[at]), int(item[to - 1]) + 1
+        spot = np.arange(ends[to - 1] - done) + np.repeat(start[row[at:to]] - (ends[at:to] - own - done), own)
+        code = np.repeat((item[at:to] - low) * width, own) + others[spot]
+        each = None if weight is None else np.repeat(weight[row[at:to]], own)
+        table[low:high] += np.bincount(code, each, minlength=(high - low) * width).reshape(-1, width).astype(table.dtype)
+        at = to
+
+
+def _count_blocks(batches, sizes: list[int], n: int, need: tuple[int, int | None]):
+    """Rows in order of their pair of blocks as the pairs of items that reach ``need``, and for each pair of blocks one row of totals without items."""
+    kind = np.int32 if n < 1 << 31 else np.int64
+    names = ["first", "a", "second", "b", "x", "y", "q", "yq", "p", "yp"]
+    types = [pa.int32()] * 4 + [pa.int64()] * 6
+
+    def add(x, y, same, parts):
+        n_left, left, n_right, right, w, c = (np.concatenate(v) for v in zip(*parts, strict=True))
+        row = np.repeat(np.arange(len(n_left)), n_left)
+        if same:
+            n_right, right = n_left, left
+        weight = None if (w == 1).all() else w.astype(np.float64)
+        _add_pairs(x, row, left, n_right, right, weight)
+        own = c[row] == 1
+        _add_pairs(y, row[own], left[own], n_right, right, weight)
+
+    def finish(key, x, y):
+        q, p, yq, yp = 0, 0, [], []
+        for lo in range(0, len(x), 256):
+            xs, ys = x[lo : lo + 256], y[lo : lo + 256]
+            a, b = np.nonzero(xs)
+            if key[0] == key[1]:
+                once = a + lo < b
+                a, b = a[once], b[once]
+            if not len(a):
+                continue
+            xs, ys = xs[a, b].astype(np.int64), ys[a, b].astype(np.int64)
+            q += len(a)
+            yq.append(ys.min())
+            keep = ys >= need[0]
+            if need[1] is not None:
+                keep |= xs - ys >= need[1]
+            if not keep.any():
+                continue
+            a, b, xs, ys = a[keep] + lo, b[keep], xs[keep], ys[keep]
+            p += len(a)
+            yp.append(ys.min())
+            fixed = [np.full(len(a), k) for k in key]
+            none = [pa.nulls(len(a), pa.int64())] * 4
+            yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip((fixed[0], a, fixed[1], b, xs, ys), types, strict=False)] + none, names)
+        total = (key[0], None, key[1], None, None, None, q, min(yq, default=None), p, min(yp, default=None))
+        yield pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip(total, types, strict=True)], names)
+
+    key = x = y = None
+    parts, size = [], 0
+    for batch in batches:
+        for k in range(batch.num_rows):
+            first, second, *raw, w, c = (column[k].as_py() for column in batch.columns)
+            if (first, second) != key:
+                if parts:
+                    add(x, y, key[0] == key[1], parts)
+                    yield from finish(key, x, y)
+                key, parts, size = (first, second), [], 0
+                x = y = None  # before the next ones are made
+                x, y = (np.zeros((sizes[first], sizes[second]), kind) for _ in range(2))
+            parts.append((*map(_unpack, raw), np.frombuffer(zstandard.decompress(w), "<i8"), np.frombuffer(zstandard.decompress(c), np.uint8)))
+            size += len(parts[-1][1]) + len(parts[-1][3])
+            if size > MERGED:
+                add(x, y, first == second, parts)
+                # a part without rows: the pair of blocks isn't finished yet
+                parts, size = [tuple(v[:0] for v in parts[-1])], 0
+    if parts:
+        add(x, y, key[0] == key[1], parts)
+        yield from finish(key, x, y)
+
+
+def numbered_items(items: DataFrame, n_items: int) -> tuple[DataFrame, list[int]]:
+    """sid, block and no within the block of the items, and the blocks' sizes."""
+    n_blocks = max(1, -(-n_items // BLOCK_ITEMS))
+    block = F.pmod(F.xxhash64("sid", F.lit(n_blocks)), F.lit(n_blocks)).cast("int").alias("block")
+    numbered = materialize(items.select("sid", block).withColumn("no", F.row_number().over(W.partitionBy("block").orderBy("sid")) - 1), "block-items")
+    of_block = {r["block"]: r["count"] for r in numbered.groupBy("block").count().collect()}  # one number for each block
+    sizes = [of_block.get(k, 0) for k in range(n_blocks)]
+    if max(sizes) > 1 << 16:
+        raise ValueError("a block holds more items than 16 bits tell apart")
+    return numbered, sizes
+
+
+def pairs_by_blocks(long: DataFrame, numbered: DataFrame, sizes: list[int], n: int, need: tuple[int, int | None]) -> DataFrame:
+    """All pairs of numbered items that occur and have y >= need[0] or x - y >= need[1]: first, a, second, b (blocks and numbers), x, y.
+
+    Rows without a and b add up what occurs: q pairs with yq as their least y, of which p with
+    yp reach ``need``. Each occurrence is sent once for each block, in two bytes before compression.
+    """
+    known = small(numbered, sum(sizes))
+    dealt = long.join(known, "sid").select("tid", "block", "no", F.coalesce("w", F.lit(0)).alias("w"), "c").repartition("tid").sortWithinPartitions("tid")
+    n_blocks = len(sizes)
+    fields = "first int, second int, n_first binary, i_first binary, n_second binary, i_second binary, w binary, c binary"
+    cut = dealt.mapInArrow(lambda batches: _cut_into_blocks(batches, n_blocks), fields)
+    met = cut.repartition(min(n_blocks * (n_blocks + 1) // 2, 2000), "first", "second").sortWithinPartitions("first", "second")
+    return met.mapInArrow(lambda batches: _count_blocks(batches, sizes, n, need), "first int, a int, second int, b int, x long, y long, q long, yq long, p long, yp long")
+
+
+def with_ids(pairs: DataFrame, numbered: DataFrame, n_items: int) -> DataFrame:
+    """``ids`` for the blocks and numbers of ``pairs_by_blocks``."""
+    of = lambda block, no, sid: small(numbered.select(F.col("block").alias(block), F.col("no").alias(no), F.col("sid").alias(sid)), n_items)
+    both = pairs.join(of("first", "a", "left_"), ["first", "a"], "left").join(of("second", "b", "right_"), ["second", "b"], "left")
+    return both.withColumn("ids", F.when(F.col("a").isNotNull(), F.array_sort(F.array("left_", "right_")))).drop("left_", "right_")
+
+
 def by_occurrence(occ: DataFrame, candidates: DataFrame, n_candidates: int) -> DataFrame:
     """occ: (tid, sid, w, c) of the level before; candidates: (left, right, ids)."""
     first = occ.join(small(candidates, n_candidates), occ["sid"] == candidates["left"]).select("tid", "w", "c", "right", "ids")

@@ -12,7 +12,7 @@ import heapq
 import time
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from sigrules import schemas
@@ -56,6 +56,18 @@ class MiningResult:
     m: int
 
 
+def _block_level(enc: Encoded, kept: DataFrame, n_items: int, need: tuple[int, int | None], value: Column, tau: float | None) -> tuple[DataFrame, dict]:
+    """Pairs that reach ``need``, of which only rules at ``tau`` are written where it is given, and the totals of all pairs."""
+    numbered, sizes = counting.numbered_items(kept.select("sid"), n_items)
+    counted = counting.pairs_by_blocks(enc.long, numbered, sizes, enc.n, need).withColumn("value", value)
+    if tau is not None:
+        counted = counted.filter(F.col("a").isNull() | ((F.col("value") >= tau * (1 - bounds.GUARD)) & (F.col("value") > 0)))
+    found = materialize(counting.with_ids(counted, numbered, n_items).withColumn("sid", F.xxhash64("ids")), "level-2", settle=True)
+    row = found.filter("a is null").agg(F.sum("q").alias("q"), F.min("yq").alias("yq"), F.sum("p").alias("p"), F.min("yp").alias("yp")).first()
+    stats = {"q_counted": row["q"] or 0, "p_size": row["p"] or 0, "min_support_q": enc.share(row["yq"] or 0), "min_support_p": enc.share(row["yp"] or 0)}
+    return found.filter("a is not null").select("sid", "ids", "x", "y", "value"), stats
+
+
 def _level_stats(level: DataFrame, keep, enc: Encoded) -> dict:
     row = level.agg(
         F.count(F.lit(1)).alias("q"), F.count_if(keep).alias("p"), F.min("y").alias("yq"), F.min(F.when(keep, F.col("y"))).alias("yp")
@@ -92,6 +104,8 @@ def mine(
             counted = counting.level_one(enc.long)
         else:
             used = choose(k, n_candidates, strategy)
+            if used == "blocks" and enc.n >= counting.EXACT:
+                used = "occurrence"
             if used == "bitmap":
                 if maps is None:
                     maps = materialize(counting.bitmaps(occ if k == 2 else enc.long), "bitmaps")
@@ -99,12 +113,22 @@ def mine(
                 counted = counting.by_bitmap(maps, weights, candidates, n_candidates)
             elif used == "trie":
                 counted = counting.by_trie(enc.long, candidates, n_candidates)
+            elif used == "blocks":
+                counted = None
             elif k == 2:
                 counted = (counting.pairs_by_combination if used == "combinations" else counting.pairs_by_join)(occ)
             else:
                 counted = counting.by_occurrence(occ, candidates, n_candidates)
-            counted = counted.withColumn("sid", F.xxhash64("ids"))
-        level = materialize(counted.filter("x > 0").select("sid", "ids", "x", "y", value().alias("value")), f"level-{k}")
+            counted = None if counted is None else counted.withColumn("sid", F.xxhash64("ids"))
+        totals = None
+        if counted is None:
+            # supersets of what doesn't reach the cutoff of now aren't looked at; whether a generator's subsets have its counts is asked of all
+            every = prune == "none" or (reduce == "generators" and k != k_max)
+            need = (0, 0) if every else lattice.thresholds(bounds.count_thresholds(measure, enc.n, enc.m, state.tau), positive_only)
+            alone = k == k_max and state.n_best is None
+            level, totals = _block_level(enc, kept, stats["p_size"], need, value(), state.tau if alone else None)
+        else:
+            level = materialize(counted.filter("x > 0").select("sid", "ids", "x", "y", value().alias("value")), f"level-{k}")
         if state.n_best is not None:
             shown = level.filter(ms.cross_difference(enc.n, enc.m, F.col("x"), F.col("y")) > 0) if positive_only else level
             state.offer([r["value"] for r in shown.filter("value > 0").orderBy(F.desc("value")).limit(state.n_best).select("value").collect()])
@@ -113,12 +137,19 @@ def mine(
         else:
             tau = state.tau * (1 + 1e-9) if strict and state.n_best is not None and k > 1 else state.tau
             keep = lattice.promising(bounds.count_thresholds(measure, enc.n, enc.m, tau), positive_only)
-        stats = _level_stats(level, keep, enc)
+        if totals is None:
+            stats = _level_stats(level, keep, enc)
+        elif alone:
+            stats = totals
+        else:
+            stats = _level_stats(level, keep, enc) | {c: totals[c] for c in ("q_counted", "min_support_q")}
         kept = level.filter(keep)
         levels.append(level)
         if reduce == "generators" and k > 1:
             kept = lattice.minimal_generators(kept, levels[-2])
         logical = stats["q_counted"] if k == 1 else n_candidates
+        if k == 1:
+            first = (kept.select("sid"), stats["p_size"])
         trace.append((k, logical, stats["q_counted"], stats["p_size"], float(before), float(state.tau), stats["min_support_q"], stats["min_support_p"], used, int(1000 * (time.time() - began))))
         if not stats["p_size"]:
             break
@@ -127,7 +158,9 @@ def mine(
             break
         # where the kept itemsets stand: the next level looks at nothing else
         if k == 1:
-            occ = materialize(enc.long.join(counting.small(kept.select("sid"), stats["p_size"]), "sid"), f"occurrences-{k}")
+            occ = enc.long.join(counting.small(kept.select("sid"), stats["p_size"]), "sid")
+            if k_max != 2 or choose(2, 0, strategy) != "blocks":
+                occ = materialize(occ, f"occurrences-{k}")
             n_candidates = stats["p_size"] * (stats["p_size"] - 1) // 2
             candidates = lattice.next_candidates(kept) if strategy in ("bitmap", "trie") else None
             if candidates is not None:
@@ -142,7 +175,7 @@ def mine(
             if not n_candidates:
                 trace.append((k + 1, 0, 0, 0, float(state.tau), float(state.tau), 0.0, 0.0, "none", 0))
                 break
-    rules = _rules(enc, levels, measure, state, positive_only, reduce)
+    rules = _rules(enc, levels, measure, state, positive_only, reduce, first)
     return MiningResult(rules, spark.createDataFrame(trace, schemas.LEVEL_TRACE), state.tau, open_end, enc.n, enc.m)
 
 
@@ -151,23 +184,37 @@ def _links(parents: DataFrame) -> DataFrame:
     return parents.select(F.element_at("ids", 1).alias("left"), F.element_at("ids", 2).alias("right"), "sid")
 
 
-def _rules(enc: Encoded, levels: list[DataFrame], measure: str, state: TauState, positive_only: bool, reduce: str) -> DataFrame:
+def _rules(enc: Encoded, levels: list[DataFrame], measure: str, state: TauState, positive_only: bool, reduce: str, first: tuple[DataFrame, int]) -> DataFrame:
+    """The levels' rules. ``first``: the items that the first level kept, and their number; itemsets of more hold no others."""
     out = None
+    items, n_items = first
+    kept = materialize(enc.names.join(counting.small(items, n_items), "sid", "left_semi"), "items-kept") if len(levels) > 1 else None
     for k, level in enumerate(levels):
         good = level.filter(F.col("value") >= state.tau * (1 - bounds.GUARD)).filter("value > 0")
         if positive_only:
             good = good.filter(ms.cross_difference(enc.n, enc.m, F.col("x"), F.col("y")) > 0)
         if reduce == "generators" and k:
             good = lattice.minimal_generators(good, levels[k - 1])
-        out = good if out is None else out.unionByName(good)
+        good = good.select("ids", "x", "y", "value")
+        shown = named_by_place(good, kept, n_items, k + 1) if k else named(good, enc.names)
+        shown = shown.select("items", "x", "y", "value")
+        out = shown if out is None else out.unionByName(shown)
     return as_rules(out, enc, measure)
 
 
+def named_by_place(itemsets: DataFrame, names: DataFrame, n_names: int, size: int) -> DataFrame:
+    """``named`` for itemsets of one size: a lookup for each place, so itemsets stay where they are while names are few."""
+    for k in range(size):
+        of = names.select(F.col("sid").alias("at_"), F.col("item").alias(f"item{k}_"))
+        itemsets = itemsets.join(counting.small(of, n_names), F.element_at("ids", k + 1) == F.col("at_")).drop("at_")
+    return itemsets.withColumn("items", F.array_sort(F.array(*(f"item{k}_" for k in range(size))))).drop("ids", *(f"item{k}_" for k in range(size)))
+
+
 def as_rules(level: DataFrame, enc: Encoded, measure: str) -> DataFrame:
-    """(ids, x, y, value) as rules with all their numbers."""
+    """(ids or items, x, y, value) as rules with all their numbers."""
     n, m = enc.n, enc.m
     x, y = F.col("x"), F.col("y")
-    full = named(level, enc.names).select(
+    full = (level if "items" in level.columns else named(level, enc.names)).select(
         F.lit(enc.conclusion).alias("conclusion"),
         "items",
         F.size("items").alias("k"),

@@ -31,6 +31,11 @@ def promising(thresholds: tuple[int, int], positive_only: bool = False) -> Colum
     return by_y if positive_only else by_y | (F.col("x") - F.col("y") >= F.lit(need_rest))
 
 
+def thresholds(least: tuple[int, int], positive_only: bool = False) -> tuple[int, int | None]:
+    """The same two comparisons as numbers; None for one that isn't made."""
+    return (least[0], None) if positive_only else least
+
+
 def minimal_generators(level: DataFrame, below: DataFrame) -> DataFrame:
     """Without itemsets that have a subset one smaller with the same counts."""
     size = F.size("ids")

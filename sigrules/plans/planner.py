@@ -2,17 +2,19 @@
 
 from __future__ import annotations
 
-STRATEGIES = ("auto", "combinations", "occurrence", "bitmap", "trie")
+STRATEGIES = ("auto", "blocks", "combinations", "occurrence", "bitmap", "trie")
 
 
 def choose(k: int, n_candidates: int, strategy: str = "auto") -> str:
-    """Occurrence at every level, unless the user asks for another way.
+    """Blocks for pairs and occurrence at deeper levels, unless the user asks for another way.
 
-    On 3980 documents with 1295 promising words it counts 462,628 pairs in three quarters of
-    the time that combinations take, and no row grows with the square of a basket.
+    Blocks keep the pairs that occur within a task: 102,239 documents with 37,650 promising
+    words hold 7.2 * 10^9, of which the other ways write or send the sums.
     """
     if strategy not in STRATEGIES:
         raise ValueError(f"unknown strategy {strategy}")
     if strategy in ("bitmap", "trie"):
         return strategy
-    return "combinations" if k == 2 and strategy == "combinations" else "occurrence"
+    if k == 2:
+        return "blocks" if strategy == "auto" else strategy
+    return "occurrence"
