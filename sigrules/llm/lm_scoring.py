@@ -151,6 +151,108 @@ class Lattice:
                 beta[start] = high + math.log1p(math.exp(low - high)) if low > -math.inf else high
 
 
+    def _tables(self):
+        """Sorted hashes of the pieces and their places, a table of the slots that these fall to, probabilities by place, and the least log score of a byte."""
+        if not hasattr(self, "_made"):
+            usable = [p for p in self.scores if len(p) <= self.longest]
+            keys = np.array([_piece_key(p) for p in usable], np.uint64)
+            order = np.argsort(keys)
+            filled = np.zeros(1 << SLOT_BITS, bool)
+            filled[_slots(keys)] = True
+            logs = np.array([self.scores[usable[k]] for k in order])
+            self._made = keys[order], filled, np.exp(logs), [usable[k] for k in order], min([*logs.tolist(), self.byte_score])
+        return self._made
+
+    def _together(self, words: list[str]):
+        """Yield (numbers of words of one length, their arcs, probabilities of prefixes), and (numbers, None, None) of those left to the recursion in logarithms.
+
+        A word goes there where the product of its least scores isn't far from what a float holds.
+        """
+        keys, filled, chance, pieces, least = self._tables()
+        length = np.array([len(w) for w in words])
+        size = np.array([len(w.encode()) for w in words])
+        fit = (size * -least < DEEPEST) & (length > 0)
+        if not fit.all():
+            yield np.flatnonzero(~fit), None, None
+        for n in np.unique(length[fit]).tolist():
+            own = np.flatnonzero(fit & (length == n))
+            codes = np.frombuffer("".join([words[k] for k in own]).encode("utf-32-le"), np.uint32).reshape(len(own), n).T.astype(np.uint64)
+            width = 1 + (codes > 0x7F).astype(int) + (codes > 0x7FF) + (codes > 0xFFFF)
+            alpha = np.zeros((n + 1, len(own)))
+            alpha[0] = 1.0
+            arcs = []
+            for start in range(n):
+                key = np.zeros(len(own), np.uint64)
+                for stop in range(start + 1, min(n, start + self.longest) + 1):
+                    key = _next_key(key, codes[stop - 1])
+                    rows = np.flatnonzero(filled[_slots(key)])
+                    at = np.searchsorted(keys, key[rows])
+                    at[at == len(keys)] = 0
+                    same = keys[at] == key[rows] if len(keys) else np.zeros(0, bool)
+                    rows, at = rows[same], at[same]
+                    p = chance[at]
+                    if stop == start + 1 and len(rows) < len(own):  # no piece for this character: its bytes
+                        bare = np.ones(len(own), bool)
+                        bare[rows] = False
+                        bare = np.flatnonzero(bare)
+                        rows, at = np.r_[rows, bare], np.r_[at, np.full(len(bare), len(pieces))]
+                        p = np.r_[p, np.exp(self.byte_score * width[start, bare])]
+                    if len(rows):
+                        alpha[stop, rows] += alpha[start, rows] * p
+                        arcs.append((start, stop, rows, at, p))
+            yield own, arcs, alpha
+
+    def log_masses(self, words: list[str]) -> np.ndarray:
+        """``log_mass`` of many words: the same sums, those of words of one length together."""
+        out = np.zeros(len(words))
+        for own, arcs, alpha in self._together(words):
+            out[own] = [self.log_mass(words[k]) for k in own] if arcs is None else np.log(alpha[-1])
+        return out
+
+    def expected_all(self, words: list[str], weights: list[float], into: dict[str, float]) -> None:
+        """``expected`` of many words, those of one length together."""
+        pieces = self._tables()[3]
+        total = np.zeros(len(pieces) + 1)
+        seen = np.zeros(len(pieces) + 1, bool)
+        weight = np.array(weights, np.float64)
+        for own, arcs, alpha in self._together(words):
+            if arcs is None:
+                for k in own:
+                    self.expected(words[k], weights[k], into)
+                continue
+            beta = np.zeros_like(alpha)
+            beta[-1] = 1.0
+            share = weight[own] / alpha[-1]
+            for start, stop, rows, at, p in reversed(arcs):
+                after = p * beta[stop, rows]
+                beta[start, rows] += after
+                np.add.at(total, at, alpha[start, rows] * after * share[rows])
+                seen[at] = True
+        for k in np.flatnonzero(seen).tolist():
+            piece = pieces[k] if k < len(pieces) else ""
+            into[piece] = into.get(piece, 0.0) + float(total[k])
+
+
+#: bits of the slots that hashes of pieces fall to; the least log probability that products of plain floats are trusted with
+SLOT_BITS, DEEPEST = 20, 600.0
+_STEP = 0x9E6C63D0876A9A47
+
+
+def _next_key(key: np.ndarray, code: np.ndarray) -> np.ndarray:
+    return (key + code + np.uint64(1)) * np.uint64(_STEP) ^ (key >> np.uint64(29))
+
+
+def _piece_key(piece: str) -> int:
+    key = 0
+    for c in piece:
+        key = (key + ord(c) + 1) * _STEP & 0xFFFFFFFFFFFFFFFF ^ key >> 29
+    return key
+
+
+def _slots(keys: np.ndarray) -> np.ndarray:
+    return (keys >> np.uint64(64 - SLOT_BITS)).astype(np.int64)
+
+
 def vocabulary_scores(path: str) -> tuple[dict[str, float], float]:
     """The pieces of a sentencepiece vocabulary, lower-cased, with scores from their ranks.
 
@@ -185,8 +287,7 @@ def estimate(words: DataFrame, scores: dict[str, float], byte_score: float, roun
         def expect(batches, lattice=lattice):
             uses: dict[str, float] = {}
             for batch in batches:
-                for word, n in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                    lattice.expected(_lattice_word(word), n, uses)
+                lattice.expected_all([_lattice_word(w) for w in batch.column(0).to_pylist()], batch.column(1).to_pylist(), uses)
             yield pa.RecordBatch.from_arrays([pa.array(list(uses), pa.string()), pa.array(list(uses.values()), pa.float64())], ["piece", "uses"])
 
         # a fixed order of adding makes the sums the same in every run
@@ -202,7 +303,7 @@ def scored_words(words: DataFrame, lattice: Lattice) -> DataFrame:
     """h, n, n_all and the lattice's natural-log mass of every distinct word."""
 
     def score(batch):
-        mass = [lattice.log_mass(_lattice_word(w)) for w in batch.column(1).to_pylist()]
+        mass = lattice.log_masses([_lattice_word(w) for w in batch.column(1).to_pylist()])
         yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), batch.column(3), pa.array(mass, pa.float64())], ["h", "n", "n_all", "mass"])
 
     return arrow_map(words.select("h", "word", "n", "n_all"), score, "h long, n long, n_all long, mass double")
