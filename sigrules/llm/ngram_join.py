@@ -40,9 +40,9 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from sigrules.llm import textnum as tn
-from sigrules.llm.batches import arrow_map, free_name, text_columns
+from sigrules.llm.batches import arrow_map, free_name, release, text_columns
 from sigrules.llm.components import linked_components
-from sigrules.plans.storage import materialize
+from sigrules.plans.storage import materialize, small_batches
 
 WIDTH = 4
 PERCENT = 85
@@ -76,13 +76,14 @@ def frequency_levels(texts: DataFrame, width: int = WIDTH) -> np.ndarray:
     def count(batches):
         table = np.zeros((2, CELLS), np.uint32)
         for batch in batches:
-            for lo, hi, data, off in tn.text_slices(batch.column(0), 2 << 20):
+            for lo, hi, data, off in tn.text_slices(batch.column(0)):
                 h, _ = _grams(data, off, width)
                 for row, cell in enumerate(_cells(h)):
                     table[row] += np.bincount(cell, minlength=CELLS).astype(np.uint32)
         if table.any():
             parts = table.reshape(BLOCKS, -1)
             yield pa.RecordBatch.from_arrays([pa.array(range(BLOCKS), pa.int32()), pa.array([p.tobytes() for p in parts], pa.binary())], ["block", "counts"])
+        release()
 
     def add(batches):
         sums: dict[int, np.ndarray] = {}
@@ -94,7 +95,8 @@ def frequency_levels(texts: DataFrame, width: int = WIDTH) -> np.ndarray:
             levels = [np.ceil(np.log2(v + 1.0)).astype(np.uint8).tobytes() for v in sums.values()]
             yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int32()), pa.array(levels, pa.binary())], ["block", "levels"])
 
-    rows = texts.select("text").mapInArrow(count, "block int, counts binary").repartition(BLOCKS, "block").mapInArrow(add, "block int, levels binary").collect()
+    with small_batches(texts.sparkSession):
+        rows = texts.select("text").mapInArrow(count, "block int, counts binary").repartition(BLOCKS, "block").mapInArrow(add, "block int, levels binary").collect()
     out = np.zeros((BLOCKS, 2 * CELLS // BLOCKS), np.uint8)
     for r in rows:
         out[r["block"]] = np.frombuffer(r["levels"], np.uint8)
